@@ -17,6 +17,8 @@ _BYTE = _RANDOM.integers(1, 2**63, 256, dtype=np.int64).astype(np.uint64) * np.u
 _BYTE[65:91] = _BYTE[97:123]
 _SEPARATOR = np.zeros(256, bool)
 _SEPARATOR[[32, 9, 10, 11, 12, 13]] = True
+#: All of ASCII but letters and digits.
+_SIGN = np.array([i < 128 and not chr(i).isalnum() for i in range(256)])
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 _INVERSE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 2**64))
 #: Bytes that are hashed at once; a longer text is a slice of its own.
@@ -95,9 +97,15 @@ def words(texts: pa.Array) -> Iterator[Words]:
         yield cut(first, offsets, data)
 
 
-def cut(first: int, offsets: np.ndarray, data: np.ndarray) -> Words:
+def plain_words(texts: pa.Array) -> Iterator[Words]:
+    """As words(), with every ASCII sign a separator too."""
+    for first, offsets, data in slices(texts):
+        yield cut(first, offsets, data, _SIGN)
+
+
+def cut(first: int, offsets: np.ndarray, data: np.ndarray, separator: np.ndarray = _SEPARATOR) -> Words:
     n, rows = len(data), len(offsets) - 1
-    inside = ~_SEPARATOR[data]
+    inside = ~separator[data]
     edge = np.zeros(n + 1, bool)
     edge[offsets] = True
     before, after = np.empty(n, bool), np.empty(n, bool)

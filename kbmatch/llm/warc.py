@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import base64
+import gzip
 import hashlib
+import io
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -20,22 +22,19 @@ PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 END = "\r\n\r\n"
 
 
-def base32_sha1(payload: Column) -> Column:
-    """Bare upper-case base32 of the SHA-1 of binary: 160 bits are 32 letters, 8 for each 40 bits."""
-    hexes, letters = F.sha1(payload), []
-    for group in range(4):
-        bits = F.conv(F.substring(hexes, 10 * group + 1, 10), 16, 10).cast("long")
-        letters += [F.substring(F.lit(BASE32), (F.shiftright(bits, 35 - 5 * i).bitwiseAND(31) + 1).cast("int"), F.lit(1)) for i in range(8)]
-    return F.concat(*letters)
+def base32(hexes: Column) -> Column:
+    """Upper-case base32 of 40 hexadecimal digits: every 10 of them are 8 letters."""
+    digits = "0123456789ABCDEFGHIJKLMNOPQRSTUV"  # of Spark's own base 32
+    return F.concat(*[F.translate(F.lpad(F.conv(F.substring(hexes, 10 * i + 1, 10), 16, 32), 8, "0"), digits, BASE32) for i in range(4)])
 
 
 def resolve(headers: DataFrame, least: int = 0) -> DataFrame:
-    """Add `refers_to` to (page_id, payload_bytes, payload_digest, ...): the smallest page_id of an equal payload.
+    """Add `refers_to` to (page_id, payload_bytes, sha1, ...): the smallest page_id of an equal payload.
 
     It is null for responses: the smallest page_id itself, and payloads under `least` bytes. Only headers are
     shuffled; the minimum is taken before the shuffle, and a hot digest's rows may be split in the join.
     """
-    same = ["payload_digest", "payload_bytes"]
+    same = ["sha1", "payload_bytes"]
     firsts = headers.where(F.col("payload_bytes") >= least).groupBy(*same).agg(F.min("page_id").alias("_first"))
     return headers.join(firsts, same, "left").withColumn("refers_to", F.when(F.col("_first") < F.col("page_id"), F.col("_first"))).drop("_first")
 
@@ -43,7 +42,7 @@ def resolve(headers: DataFrame, least: int = 0) -> DataFrame:
 def _record(url: Column, payload: Column) -> Column:
     """A whole record but its closing blank lines; a revisit has no block."""
     line = lambda name, value: F.concat(F.lit(f"{name}: "), value, F.lit("\r\n"))
-    urn = lambda value: F.concat(F.lit("<urn:page:"), value.cast("string"), F.lit(">"))
+    urn = lambda value: F.concat(F.lit("<urn:page:"), F.coalesce(value.cast("string"), F.lit("")), F.lit(">"))
     again = F.col("refers_to").isNotNull()
     return F.concat(
         F.lit("WARC/1.1\r\n"),
@@ -60,35 +59,37 @@ def _record(url: Column, payload: Column) -> Column:
     )
 
 
-def write_archives(pages: DataFrame, path: str, least: int = 0, per_file: int = 2000) -> None:
+def write_archives(scratch: Scratch, pages: DataFrame, path: str, least: int = 0, per_file: int = 2000) -> None:
     """One record a row of pages (page_id, url, html) into WARC files of at most `per_file` records under `path`.
 
     The payload is the html in UTF-8; null is an empty payload. Rows that repeat both page_id and payload get
     records of the same kind. Spark's commit protocol writes the files, so a lost executor's work is done again.
     """
     body = F.coalesce("html", F.lit(""))
-    raw = F.encode(body, "UTF-8")
-    stated = pages.select("page_id", "url", body.alias("html"), F.octet_length(body).cast("long").alias("payload_bytes"), base32_sha1(raw).alias("payload_digest"))
-    roles = resolve(stated.select("page_id", "payload_bytes", "payload_digest"), least).where("refers_to is not null").distinct()
-    merged = stated.join(roles, ["page_id", "payload_bytes", "payload_digest"], "left")
+    stated = pages.select("page_id", "url", body.alias("html"), F.octet_length(body).cast("long").alias("payload_bytes"), F.sha1(F.encode(body, "UTF-8")).alias("sha1"))
+    headers = scratch.keep(stated.select("page_id", "payload_bytes", "sha1"), "headers")
+    again = resolve(headers, least).where("refers_to is not null").select("page_id", "sha1", "refers_to").distinct()
+    merged = stated.join(again, ["page_id", "sha1"], "left").withColumn("payload_digest", base32(F.col("sha1")))
     records = merged.select(_record(F.col("url"), F.col("html")).alias("value"))
-    records.write.option("lineSep", END).option("maxRecordsPerFile", per_file).text(path)
-
-
-def _records(data: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
-    at = 0
-    while at < len(data):
-        stop = data.index(b"\r\n\r\n", at)
-        lines = data[at:stop].decode().split("\r\n")
-        if not lines[0].startswith("WARC/"):
-            raise ValueError(f"no WARC record at byte {at}")
-        head = {k.lower(): v for k, _, v in (x.partition(": ") for x in lines[1:])}
+    records.write.option("lineSep", END).option("maxRecordsPerFile", per_file).option("compression", "gzip").text(path)
+
+
+def _records(data: io.BufferedIOBase) -> Iterator[tuple[dict[str, str], bytes]]:
+    """Records of one archive, one at a time."""
+    while first := data.readline():
+        if not first.startswith(b"WARC/"):
+            raise ValueError(f"no WARC record, but {first[:40]!r}")
+        head = {}
+        while (line := data.readline()) != b"\r\n":
+            if not line:
+                raise ValueError("an archive ends in a header")
+            name, _, value = line.decode().rstrip("\r\n").partition(": ")
+            head[name.lower()] = value
         length = int(head["content-length"])
-        block = data[stop + 4 : stop + 4 + length]
-        if len(block) != length or data[stop + 4 + length : stop + 8 + length] != b"\r\n\r\n":
-            raise ValueError(f"the record at byte {at} is cut short")
+        block = data.read(length)
+        if len(block) != length or data.read(4) != b"\r\n\r\n":
+            raise ValueError(f"record {head['warc-record-id']} is cut short")
         yield head, block
-        at = stop + 8 + length
 
 
 READ = "page_id long, url string, record_type string, payload_digest string, block_bytes long, refers_to long"
@@ -100,7 +101,7 @@ def _parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for content in batch.column("content"):
             out: dict[str, list] = {n: [] for n in names}
-            for head, block in _records(content.as_buffer().to_pybytes()):
+            for head, block in _records(gzip.GzipFile(fileobj=io.BytesIO(content.as_buffer()))):
                 digest = head["warc-payload-digest"].removeprefix("sha1:")
                 if head["warc-type"] == "response" and base64.b32encode(hashlib.sha1(block).digest()).decode() != digest:
                     raise ValueError(f"record {head['warc-record-id']} has another digest than its payload")
@@ -133,5 +134,5 @@ def archive(pages: DataFrame, least: int = 0) -> DataFrame:
     spark = pages.sparkSession
     scratch = Scratch(spark, "warc")
     path = scratch.path("archives")
-    write_archives(pages, path, least)
+    write_archives(scratch, pages, path, least)
     return with_lengths(scratch, read_archives(spark, path))
