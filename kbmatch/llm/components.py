@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from .support import Scratch
 
 
-def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """The edges of each batch as stars around the smallest id of each of its components."""
     for batch in batches:
         a, b = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
@@ -44,7 +44,7 @@ def components(scratch: Scratch, edges: DataFrame, most_rounds: int = 60) -> Dat
     taken partly before the shuffle, and a join that may be split on hubs; no adjacency list is gathered. Each
     round is a table in the shared folder.
     """
-    stars = edges.select(F.col("a").cast("long").alias("u"), F.col("b").cast("long").alias("v")).where("u <> v").mapInArrow(_forest, "u long, v long")
+    stars = edges.select(F.col("a").cast("long").alias("u"), F.col("b").cast("long").alias("v")).where("u <> v").mapInArrow(forest, "u long, v long")
     now, mark = scratch.keep(stars.distinct(), "edges"), None
     for _ in range(most_rounds):
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
