@@ -16,9 +16,9 @@ from .textbatch import plain_words as words
 #: Slots of the document frequency table, dimensions of the latent space and extra ones while it is sought.
 DF_BITS, RANK, EXTRA = 18, 256, 16
 #: Words in a window of a document and from one window to the next.
-WINDOW, STEP = 48, 16
+WINDOW, STEP = 48, 24
 #: Least cosine of a candidate; least part of a passage's words in the common subsequence; least part of its answer.
-COSINE, COMMON, ANSWER = 0.30, 0.60, 0.5
+COSINE, COMMON, ANSWER = 0.35, 0.60, 0.5
 #: Words of a passage without a stated answer that stand for one: its rarest.
 ANSWER_WORDS = 8
 
@@ -80,7 +80,7 @@ def _sketch(vocabulary: np.ndarray, idf: np.ndarray, guess: np.ndarray):
                 for a, b in zip(w.offsets[:-1], w.offsets[1:], strict=True):
                     if a < b:
                         ids, back = np.unique(at[a:b], return_inverse=True)
-                        x = np.bincount(back, weight[a:b])
+                        x = np.sqrt(np.bincount(back, weight[a:b] ** 2))
                         x /= np.sqrt((x * x).sum())
                         total[ids] += np.outer(x, x @ guess[ids])
         yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], ["part"])
@@ -119,11 +119,18 @@ class Passages:
     points: np.ndarray
 
 
-def _place(space: Space, hashes: np.ndarray, weight: np.ndarray) -> np.ndarray:
-    at = np.minimum(np.searchsorted(space.vocabulary, hashes), max(0, len(space.vocabulary) - 1))
+def _place(space: Space, hashes: np.ndarray, weight: np.ndarray, row: np.ndarray, rows: int) -> np.ndarray:
+    """Sums of the axes of each row's words; a word's weight is idf times the root of its count in the row."""
+    width = max(1, len(space.vocabulary))
+    at = np.minimum(np.searchsorted(space.vocabulary, hashes), width - 1)
     hit = space.vocabulary[at] == hashes
-    ids, back = np.unique(at[hit], return_inverse=True)
-    return np.bincount(back, weight[hit]) @ space.axes[ids] if len(ids) else np.zeros(space.axes.shape[1])
+    pairs, back = np.unique(row[hit] * width + at[hit], return_inverse=True)
+    x = np.sqrt(np.bincount(back, weight[hit] ** 2, len(pairs))).astype(np.float32)
+    out, owner = np.zeros((rows, space.axes.shape[1]), np.float32), pairs // width
+    if len(pairs):
+        first = np.flatnonzero(np.concatenate([[True], owner[1:] != owner[:-1]]))
+        out[owner[first]] = np.add.reduceat(space.axes[pairs % width] * x[:, None], first, axis=0)
+    return out
 
 
 def prepare(rows: list, space: Space, idf: np.ndarray) -> Passages:
@@ -137,9 +144,7 @@ def prepare(rows: list, space: Space, idf: np.ndarray) -> Passages:
         weight = idf[own >> np.uint64(64 - DF_BITS)].astype(np.float64)
         if not len(answer):
             answer = np.unique(own[np.argsort(-weight, kind="stable")[:ANSWER_WORDS]])
-        ids, back = np.unique(own, return_inverse=True)
-        tf_idf = np.bincount(back, weight)
-        points.append(_place(space, own, weight) / np.sqrt((tf_idf * tf_idf).sum()))
+        points.append(_place(space, own, weight, np.zeros(len(own), np.int64), 1)[0] / np.sqrt((weight * weight).sum()))
         out.ids.append(row.item_id)
         out.words.append(own)
         out.answers.append(answer)
@@ -174,7 +179,7 @@ def _match(w_hash: np.ndarray, windows: list[int], passages: Passages, item: int
 def _searcher(space: Space, idf: np.ndarray, passages: Passages):
     known = np.zeros(1 << 20, bool)
     known[space.vocabulary >> np.uint64(44)] = True
-    squares = idf.astype(np.float64) ** 2
+    squares, points = idf.astype(np.float64) ** 2, passages.points.astype(np.float32)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -200,15 +205,21 @@ def _searcher(space: Space, idf: np.ndarray, passages: Passages):
                 # the cosine is at most this share, as only words of passages have a place in the space
                 share = (in_sum[end] - in_sum[start]) / np.maximum(all_sum[end] - all_sum[start], 1e-12)
                 found: dict[tuple[int, int], list] = {}
-                for k in np.flatnonzero(share >= COSINE**2 / 4):
-                    h, x = w.hash[start[k] : end[k]], np.sqrt(weight[start[k] : end[k]])
-                    _, back = np.unique(h, return_inverse=True)
-                    norm = np.sqrt((np.bincount(back, x) ** 2).sum())
-                    cosine = passages.points @ _place(space, h, x) / norm
-                    for item in np.flatnonzero(cosine >= COSINE):
-                        own = found.setdefault((int(row[k]), int(item)), [0.0, []])
-                        own[0] = max(own[0], float(cosine[item]))
-                        own[1].append(int(start[k] - w.offsets[row[k]]))
+                likely = np.flatnonzero(share >= COSINE**2)
+                for part in np.array_split(likely, max(1, -(-len(likely) // 1024))):
+                    if not len(part):
+                        continue
+                    size = end[part] - start[part]
+                    window = np.repeat(np.arange(len(part)), size)
+                    word = np.arange(len(window)) - np.repeat(np.cumsum(size) - size, size) + np.repeat(start[part], size)
+                    word, window = word[inside[word] > 0], window[inside[word] > 0]
+                    placed = _place(space, w.hash[word], np.sqrt(weight[word]), window, len(part))
+                    norm = np.sqrt(all_sum[end[part]] - all_sum[start[part]])
+                    cosine = placed @ points.T / norm[:, None]
+                    for k, item in zip(*np.nonzero(cosine >= COSINE), strict=True):
+                        own = found.setdefault((int(row[part[k]]), int(item)), [0.0, []])
+                        own[0] = max(own[0], float(cosine[k, item]))
+                        own[1].append(int(start[part[k]] - w.offsets[row[part[k]]]))
                 for (r, item), (cosine, starts) in found.items():
                     common, answer = _match(w.hash[w.offsets[r] : w.offsets[r + 1]], starts, passages, item)
                     if common >= COMMON and answer >= ANSWER:

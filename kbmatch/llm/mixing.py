@@ -64,3 +64,19 @@ def mix(docs: DataFrame, seed: str = "mix", weights: tuple[int, ...] = WEIGHTS,
     copies = (point(F.col("_at") + 1) - point(F.col("_at"))).cast("long")
     out = rated.withColumns({"_rate": rate, "_offset": offset}).withColumn("copies", copies)
     return out.select("doc_id", "source", "size", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"))
+
+
+def take(docs: DataFrame, seed: str = "mix", weights: tuple[int, ...] = WEIGHTS, most: int = MOST, scratch: Scratch | None = None) -> DataFrame:
+    """The mix itself: each row of docs as often as mix() takes it, with the columns of docs.
+
+    Rows that agree in doc_id, source and size share their copies as evenly as whole numbers allow.
+    """
+    scratch = scratch or Scratch(docs.sparkSession, "mixing")
+    keys = ["_id", "_source", "_size"]
+    shared = mix(docs, seed, weights, most, scratch=scratch).groupBy(F.col("doc_id").alias("_id"), F.col("source").alias("_source"), F.col("size").alias("_size"))
+    totals = shared.agg(F.sum("copies").alias("_total"), F.count(F.lit(1)).alias("_rows")).where("_total > 0")
+    sized = docs.withColumns({"_id": F.col("doc_id"), "_source": F.col("source"), "_size": F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")})
+    joined = sized.alias("l").join(totals.alias("r"), [F.col(f"l.{k}").eqNullSafe(F.col(f"r.{k}")) for k in keys]).select("l.*", "r._total", "r._rows")
+    turn = F.row_number().over(Window.partitionBy(*keys).orderBy("_total"))
+    copies = (F.floor(F.col("_total") / F.col("_rows")) + (turn <= F.pmod("_total", "_rows")).cast("long")).cast("int")
+    return joined.withColumn("_copies", copies).withColumn("_copy", F.explode(F.array_repeat(F.lit(1), F.col("_copies")))).select(*[F.col(f"`{c}`") for c in docs.columns])

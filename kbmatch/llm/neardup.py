@@ -253,3 +253,11 @@ def near_duplicates(docs: DataFrame, scratch: Scratch | None = None, region: int
     of_class = classes.select("id", "digest").join(labels, "id", "left").select("digest", F.coalesce("label", "id").alias("label"))
     out = made.select("doc_id", "n_shingles", "digest").join(scratch.keep(of_class, "class-labels"), "digest", "left")
     return out.select("doc_id", "n_shingles", F.coalesce("label", "doc_id").alias("component_id"), (F.coalesce("label", "doc_id") == F.col("doc_id")).alias("kept"))
+
+
+def keep_one(docs: DataFrame) -> DataFrame:
+    """One row of docs for each component, that of the smallest doc_id; rows of a null doc_id all stay."""
+    scratch = Scratch(docs.sparkSession, "neardup")
+    kept = scratch.keep(near_duplicates(docs, scratch).where("kept").select("doc_id").distinct(), "kept")
+    first = docs.where("doc_id is not null").join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    return first.unionByName(docs.where("doc_id is null")).select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -135,3 +135,9 @@ def classify(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> Data
     model = train(docs, labels)
     scored = score(docs.select("doc_id", "text"), model)
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+
+
+def accept(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> DataFrame:
+    """The rows of docs whose score reaches the threshold, with the columns of docs."""
+    into = "_quality"
+    return score(docs, train(docs, labels), into).where(F.col(into) >= threshold).drop(into)

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import ann, decontam, html_wrapper, lm, mixing, neardup, quality, sharding, warc
+from . import ann, decontam, html_wrapper, lm, mixing, neardup, pii, quality, sharding, warc
 from .sql import ORACLES
 from .support import table
 
@@ -40,6 +40,10 @@ def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
+def op8_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.detect(table(spark, sf_dir, "documents"))
+
+
 def op9_minhash_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.near_duplicates(table(spark, sf_dir, "documents"))
 
@@ -49,6 +53,6 @@ def op10_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_sharding, op2_html_extraction, op3_lm_scoring, op4_decontamination, op5_nearest_neighbours, op6_warc, op7_mixing, op9_minhash_neardup, op10_quality_classifier)
+    f.__name__: f for f in (op1_sharding, op2_html_extraction, op3_lm_scoring, op4_decontamination, op5_nearest_neighbours, op6_warc, op7_mixing, op8_personal_data, op9_minhash_neardup, op10_quality_classifier)
 }
 __all__ = ["ORACLES", "QUERIES"]
