@@ -93,7 +93,7 @@ def cross_validate(df: DataFrame, k: int = 10, grid: list[tuple[float, float, fl
     options = F.array(*[F.struct(F.lit(a).alias("l1"), F.lit(b).alias("l2"), F.lit(c).alias("rate")) for a, b, c in grid])
     rows = df.select("doc_id", "label", "idx", "fold").withColumn("o", F.explode(options)).withColumn("held", F.explode(F.sequence(F.lit(0), F.lit(k - 1))))
 
-    def run(key, part: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, part: pd.DataFrame) -> pd.DataFrame:
         l1, l2, rate, held = key
         part = part.sort_values("doc_id")
         inside, outside = part[part.fold != held], part[part.fold == held]
