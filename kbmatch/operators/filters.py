@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from ..functions import tokens as T
 from ..functions.lexicon import STOP_WORDS
 from ..functions.porter import stem_udf
+from ..sources.sinks import scratch_folder
 
 ALL = ("F1", "F2", "F3", "F4", "F5", "F6", "F7", "F8")
 
@@ -50,11 +51,18 @@ class Pipeline:
         """Rows (id, pos, term, kind) of all articles."""
         rows = articles.select(F.col(id_col), F.explode(self.stream(F.col(text_col))).alias("t")).select(id_col, "t.pos", "t.term", "t.kind")
         if "F5" in self.filters and self.edges is not None:
-            rows = ne_filter(rows, self.edges, id_col)
+            rows = ne_filter(_written(rows), self.edges, id_col)
         for name, origin in (("F6", "corpus"), ("F7", "general")):
             if name in self.filters and self.synonyms is not None:
-                rows = synonym_filter(rows, self.synonyms.where(F.col("origin") == origin), id_col)
-        return stem_filter(rows) if "F8" in self.filters else rows
+                rows = synonym_filter(_written(rows), self.synonyms.where(F.col("origin") == origin), id_col)
+        return stem_filter(_written(rows)) if "F8" in self.filters else rows
+
+
+def _written(rows: DataFrame) -> DataFrame:
+    """The rows as a table in the shared folder: the filters after F4 read their input more than once, and plans would double with each."""
+    path = scratch_folder(rows.sparkSession, "rows")
+    rows.write.parquet(path)
+    return rows.sparkSession.read.schema(rows.schema).parquet(path)
 
 
 def ne_filter(rows: DataFrame, edges: DataFrame, id_col: str = "article_id", strict: DataFrame | None = None) -> DataFrame:

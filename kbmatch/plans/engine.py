@@ -53,9 +53,9 @@ def pair_scores(pairs: DataFrame, articles: DataFrame, options: Options = Option
     return rank.run_matchers(found)
 
 
-def diagnose(settings: DataFrame, articles: DataFrame, k: int = 3, options: Options = Options(), kinds: DataFrame | None = None, per: str = "snapshot") -> DataFrame:
+def diagnose(settings: DataFrame, articles: DataFrame, k: int = 3, options: Options = Options(), kinds: DataFrame | None = None, per: str = "snapshot", index: Index | None = None) -> DataFrame:
     """The k best articles of every snapshot, or of every distinct pair; optionally only problem-solving ones."""
-    hits = pair_scores(settings.select("param", "value_raw").distinct(), articles, options)
+    hits = pair_scores(settings.select("param", "value_raw").distinct(), articles, options, index)
     scored = rank.aggregate_matchers(hits, {"exact": options.weights[0], "proximity": options.weights[1]})
     if per == "snapshot":
         ranked = rank.top_k(rank.aggregate_snapshot(settings, scored), k, ["snapshot_id"])
