@@ -35,13 +35,16 @@ def pair_scores(pairs: DataFrame, articles: DataFrame, options: Options = Option
     """
     camel = "F1" in options.pipeline.filters
     index = index or build_index(articles, options.pipeline)
+    stem = "F8" in options.pipeline.filters
     asked = query.analyze_queries(pairs, camel)
+    if stem:  # the index holds stems
+        asked = asked.drop("terms").join(query.name_queries(pairs, camel, True).select("param", "terms"), "param")
     found = {}
     if options.exact:
         exact = match.value_match(asked, index)
         found["exact"] = exact.where(F.col("m") - 1 >= options.least_share * (F.col("n") - 1)) if options.fuzzing else exact.where("m = n")
     if options.proximity:
-        names = query.name_queries(pairs, camel, "F8" in options.pipeline.filters).withColumnRenamed("param", "query")
+        names = query.name_queries(pairs, camel, stem).withColumnRenamed("param", "query")
         hits = match.proximity_match(names, index, options.distance, laplace=options.laplace).where(F.col("m") >= options.least_share * F.col("n"))
         if not options.fuzzing:
             hits = hits.where("m = n")
