@@ -15,7 +15,7 @@ from .textbatch import Words, mix, words
 
 #: Words with a softmax of their own in frequency classes; classes of all other words, by their first two bytes.
 CLASSES, MEMBERS, OTHERS = 16, 32, 16
-#: Most frequent words whose counts and hashes every worker holds; rarer words meet their counts in a join.
+#: At most so many of the most frequent words: those whose counts and hashes every worker holds; rarer words meet their counts in a join.
 HEAD = 1 << 17
 #: Most frequent words that count as themselves in a context; others count as their class.
 CONTEXT = 4_096
@@ -223,7 +223,13 @@ def train(scratch: Scratch, docs: DataFrame) -> tuple[Model, Vocabulary, DataFra
     counted = docs.select("text").mapInArrow(_count, "h long, g long, c long")
     counts = scratch.keep(counted.groupBy("h").agg(F.min("g").alias("g"), F.sum("c").alias("c")), "counts")
     sums = counts.groupBy("g").agg(F.sum("c").alias("c"), F.count(F.lit(1)).alias("v")).collect()
-    head = counts.orderBy(F.desc("c"), "h").limit(HEAD).toPandas()
+    # words by size of their count, 64 steps to a doubling: a bounded table that says from where on words fit the head
+    step = F.floor(F.log2("c") * 64)
+    steps = sorted(((r.s, r.n) for r in counts.groupBy(step.alias("s")).agg(F.count(F.lit(1)).alias("n")).collect()), reverse=True)
+    held = np.cumsum([n for _, n in steps])
+    last = int(np.searchsorted(held, HEAD, "right")) - 1
+    least = steps[last][0] if last >= 0 else steps[0][0] + 1 if steps else 0  # a first step too large to hold leaves the head empty
+    head = counts.where(step >= least).toPandas().sort_values(["c", "h"], ascending=[False, True])
     hashed, g, c = head["h"].to_numpy(np.int64).view(np.uint64), head["g"].to_numpy(np.int64), head["c"].to_numpy(np.int64)
     other = np.full(OTHERS, ADD)
     for r in sums:
