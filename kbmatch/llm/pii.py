@@ -326,14 +326,19 @@ def redact(text: str, spans: list[Span]) -> str:
     return "".join([*out, text[at:]])
 
 
-#: Texts that training zones are taken from at most: those with the smallest hashes of doc_id.
-TEXTS = 1_500
+#: Texts that training zones are taken from at most, out of POOL times as many documents with the smallest hashes.
+TEXTS, POOL = 1_500, 6
 RESULT = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string"
 
 
 def train(docs: DataFrame) -> Field:
-    """A field from a bounded sample of texts that hold a digit or an at sign; shorter than 20,000 signs, to bound the driver."""
-    few = docs.where(F.col("text").rlike("[0-9@]") & (F.length("text") < 20_000)).orderBy(F.xxhash64("doc_id"), "doc_id").select("text").limit(TEXTS)
+    """A field from a bounded sample of texts that hold a digit or an at sign; shorter than 20,000 signs, to bound the driver.
+
+    A hash of doc_id first cuts the documents to about TEXTS * POOL, so what reaches the driver does not grow with them.
+    """
+    share = max(1, docs.count() // (TEXTS * POOL))
+    pool = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(share)) == 0)
+    few = pool.where(F.col("text").rlike("[0-9@]") & (F.length("text") < 20_000)).orderBy(F.xxhash64("doc_id"), "doc_id").select("text").limit(TEXTS)
     return fit([r.text for r in few.collect()])
 
 
