@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import scores
@@ -39,3 +39,24 @@ def mine_abbreviations(articles: DataFrame, text_col: str) -> DataFrame:
     long = F.lower(F.array_join("w", " "))
     both = F.array(F.struct(F.lower("short").alias("term"), long.alias("synonym")), F.struct(long.alias("term"), F.lower("short").alias("synonym")))
     return spelled.select(F.explode(both).alias("x")).select("x.term", "x.synonym", F.lit("corpus").alias("origin")).distinct()
+
+
+def collocation_profile(rows: DataFrame, pairs: DataFrame, id_col: str = "article_id", most: int = 50) -> DataFrame:
+    """(src, dst, distance, n) of two words' places in one document, at most `most` apart.
+
+    `rows` has (id, pos, term), `pairs` (src, dst). Places meet by document and pair, so only listed pairs are formed.
+    """
+    a = rows.join(pairs, rows.term == pairs.src).select(id_col, "src", "dst", F.col("pos").alias("p"))
+    b = rows.join(pairs, rows.term == pairs.dst).select(id_col, "src", "dst", F.col("pos").alias("q"))
+    near = a.join(b, [id_col, "src", "dst"]).where((F.abs(F.col("q") - F.col("p")) <= most) & (F.col("src") != F.col("dst")))
+    return near.groupBy("src", "dst", (F.col("q") - F.col("p")).alias("distance")).agg(F.count(F.lit(1)).alias("n"))
+
+
+def suggest_distance(profile: DataFrame, coverage: float = 0.9) -> DataFrame:
+    """One row: the least distance that holds `coverage` of all pairs, with their mean and deviation."""
+    by_distance = profile.groupBy(F.abs("distance").alias("distance")).agg(F.sum("n").alias("n"))
+    reached = F.sum("n").over(Window.orderBy("distance")) / F.sum("n").over(Window.partitionBy())
+    shares = by_distance.withColumn("share", reached)
+    mean = F.sum(F.col("distance") * F.col("n")) / F.sum("n")
+    spread = F.sqrt(F.greatest(F.sum(F.col("distance") * F.col("distance") * F.col("n")) / F.sum("n") - mean * mean, F.lit(0.0)))
+    return shares.agg(F.min(F.when(F.col("share") >= coverage, F.col("distance"))).alias("distance"), F.round(mean, 6).alias("mean"), F.round(spread, 6).alias("sd"), F.sum("n").alias("pairs"))

@@ -297,6 +297,20 @@ def m18b_collocation(spark, d):
     return a.join(b, "doc_id").where(F.abs(F.col("q") - F.col("p")) <= 50).groupBy((F.col("q") - F.col("p")).alias("distance")).agg(F.count(F.lit(1)).alias("n"))
 
 
+_EDGES = "(SELECT DISTINCT split_part(p_name, ' ', 1) AS src, split_part(p_name, ' ', 2) AS dst FROM part)"
+_APART = f"(SELECT abs(b.pos - a.pos) AS distance FROM {_INDEXED} a JOIN {_EDGES} e ON a.term = e.src JOIN {_INDEXED} b ON b.term = e.dst AND a.article_id = b.article_id AND abs(b.pos - a.pos) <= 50)"
+
+
+@query(
+    f"""SELECT min(distance) FILTER (share >= 0.9) AS distance, round(sum(distance * n) / sum(n), 6) AS mean,
+    round(sqrt(greatest(sum(distance * distance * n) / sum(n) - (sum(distance * n) / sum(n)) * (sum(distance * n) / sum(n)), 0)), 6) AS sd, sum(n)::BIGINT AS pairs
+    FROM (SELECT distance, n, sum(n) OVER (ORDER BY distance) / sum(n) OVER () AS share FROM (SELECT distance, count(*) AS n FROM {_APART} x GROUP BY distance) y) z"""
+)
+def m18b_suggest_distance(spark, d):
+    """The distance that holds nine in ten places of a name's consecutive words."""
+    return entities.suggest_distance(entities.collocation_profile(PLAIN.apply(_articles(spark, d)), _edge_rows(spark, d)))
+
+
 @query()
 def m19_read_back(spark, d):
     a = _articles(spark, d)
