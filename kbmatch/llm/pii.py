@@ -68,7 +68,7 @@ def base_spans(text: str) -> list[Span]:
 # --- the model -------------------------------------------------------------------------------------------------
 
 #: Longest entity in words; words beside a marked one that belong to its zone.
-LONGEST, MARGIN = 6, 3
+LONGEST, MARGIN = 8, 3
 #: Zones that the model is fitted on at most, and passes over them.
 SAMPLE, EPOCHS = 1_200, 8
 #: A span is added from this posterior chance on.
