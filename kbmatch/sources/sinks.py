@@ -9,7 +9,7 @@ from pyspark.sql import SparkSession
 
 
 def scratch_folder(spark: SparkSession, name: str) -> str:
-    """A new folder under spark.checkpoint.dir; only a session in one process may use a temporary one."""
+    """A new folder under spark.checkpoint.dir, gone with the application; only a session in one process may use a temporary one."""
     context = spark.sparkContext
     shared = spark.conf.get("spark.checkpoint.dir", None) or context.getConf().get("spark.checkpoint.dir")
     if not shared:
@@ -20,4 +20,9 @@ def scratch_folder(spark: SparkSession, name: str) -> str:
             shared = tempfile.mkdtemp(prefix="kbmatch-")
         else:
             raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
-    return f"{shared.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    root = f"{shared.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    path = spark._jvm.org.apache.hadoop.fs.Path(root)
+    system = path.getFileSystem(spark._jsc.hadoopConfiguration())
+    system.mkdirs(path)
+    system.deleteOnExit(path)  # with the application
+    return root
