@@ -37,17 +37,27 @@ def _shapes(w: Words) -> np.ndarray:
     return mix(sums[w.end] - sums[w.start])
 
 
+def _since(w: Words, most: int = 12) -> np.ndarray:
+    """How many words back each word stood last in its row, 0 if not among the last `most`: n-grams that repeat, whatever their words."""
+    back, at = np.zeros(len(w.hash), np.uint64), np.arange(len(w.hash)) - np.repeat(w.offsets[:-1], w.counts)
+    for k in range(min(most, len(w.hash) - 1), 0, -1):
+        same = np.zeros(len(w.hash), bool)
+        same[k:] = w.hash[k:] == w.hash[:-k]
+        back[same & (at >= k)] = k
+    return back
+
+
 def features(w: Words, bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
-    """Hashed words, word pairs, shapes and shape pairs of each row, and the row offsets."""
+    """Hashed words, word pairs, shapes, shape pairs and distances to the last same word of each row, and the row offsets."""
     shape = _shapes(w)
     last = np.zeros(len(w.hash), bool)
     last[w.offsets[1:][w.counts > 0] - 1] = True
     follows = lambda h, salt: mix(h + np.append(h[1:], np.uint64(0)) * np.uint64(3) + np.uint64(salt))
-    columns = [mix(w.hash + np.uint64(1)), follows(w.hash, 2), mix(shape + np.uint64(3)), follows(shape, 4)]
+    columns = [mix(w.hash + np.uint64(1)), follows(w.hash, 2), mix(shape + np.uint64(3)), follows(shape, 4), mix(_since(w) + np.uint64(5))]
     columns[1] = np.where(last, columns[0], columns[1])
     columns[3] = np.where(last, columns[2], columns[3])
     at = np.stack(columns, 1) >> np.uint64(64 - bits)
-    return at.reshape(-1).astype(np.int32), w.offsets * 4
+    return at.reshape(-1).astype(np.int32), w.offsets * len(columns)
 
 
 def train_ftrl(rows: list[np.ndarray], labels: np.ndarray, bits: int = BITS, epochs: int = 4, alpha: float = 0.3, beta: float = 1.0, l1: float = 0.3, l2: float = 1.0) -> np.ndarray:
@@ -56,17 +66,22 @@ def train_ftrl(rows: list[np.ndarray], labels: np.ndarray, bits: int = BITS, epo
     order = np.random.default_rng(7)
     bags = [np.unique(r, return_counts=True) for r in rows]
     bags = [(np.append(at, 1 << bits), np.append(count / np.sqrt(max(1, count.sum())), 1.0)) for at, count in bags]
-    solve = lambda z, n: np.where(np.abs(z) <= l1, 0.0, (np.sign(z) * l1 - z) / ((beta + np.sqrt(n)) / alpha + l2))
+    solve = lambda z, n, free=False: np.where(np.abs(z) <= (cut := np.where(free, 0.0, l1)), 0.0, (np.sign(z) * cut - z) / ((beta + np.sqrt(n)) / alpha + np.where(free, 0.0, l2)))
+
+    def step(at: np.ndarray, x: np.ndarray, label: float) -> None:
+        w = solve(z[at], n[at], at == 1 << bits)  # the bias is not shrunk
+        p = 1 / (1 + np.exp(-np.clip(w @ x, -35, 35)))
+        g = (p - label) * x
+        sigma = (np.sqrt(n[at] + g * g) - np.sqrt(n[at])) / alpha
+        z[at] += g - sigma * w
+        n[at] += g * g
+
     for _ in range(epochs):
         for i in order.permutation(len(bags)):
             at, x = bags[i]
-            w = solve(z[at], n[at])
-            p = 1 / (1 + np.exp(-np.clip(w @ x, -35, 35)))
-            g = (p - labels[i]) * x
-            sigma = (np.sqrt(n[at] + g * g) - np.sqrt(n[at])) / alpha
-            z[at] += g - sigma * w
-            n[at] += g * g
-    return solve(z, n).astype(np.float32)
+            step(at[-1:], x[-1:], labels[i])  # a row without words has its label too: this holds the bias at the labels' odds
+            step(at, x, labels[i])
+    return solve(z, n, np.arange(len(z)) == 1 << bits).astype(np.float32)
 
 
 @dataclass
