@@ -60,7 +60,7 @@ class Pipeline:
 
 def _written(rows: DataFrame) -> DataFrame:
     """The rows as a table in the shared folder: the filters after F4 read their input more than once, and plans would double with each."""
-    path = scratch_folder(rows.sparkSession, "rows")
+    path = f"{scratch_folder(rows.sparkSession, 'rows')}/t"
     rows.write.parquet(path)
     return rows.sparkSession.read.schema(rows.schema).parquet(path)
 
