@@ -231,8 +231,8 @@ def _searcher(space: Space, idf: np.ndarray, passages: Passages):
     return run
 
 
-#: Passages that one search of the documents takes; more are searched in further blocks.
-BLOCK = 20_000
+#: Passages that one search of the documents takes, which bounds the axes on the driver; more are searched in further blocks.
+BLOCK = 2_000
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame, answer: str | None = None) -> DataFrame:

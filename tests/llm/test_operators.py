@@ -225,7 +225,9 @@ def test_lm(spark, odd, empty, data):
     assert sum(r.score for r in held) > sum(r.base_score for r in held)
 
 
-def test_decontamination(spark, empty):
+@pytest.mark.parametrize("block", [decontam.BLOCK, 2])
+def test_decontamination(spark, empty, monkeypatch, block):
+    monkeypatch.setattr(decontam, "BLOCK", block)
     r = random.Random(5)
     items = spark.createDataFrame([(i, prose(900 + i, 40)) for i in range(6)] + [(99, None), (98, "")], "item_id long, text string")
     texts = [w.text.split() for w in items.where("item_id < 6").orderBy("item_id").collect()]
