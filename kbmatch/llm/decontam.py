@@ -13,8 +13,8 @@ from pyspark.sql import functions as F
 from .support import Scratch
 from .textbatch import plain_words as words
 
-#: Slots of the document frequency table, dimensions of the latent space and extra ones while it is sought.
-DF_BITS, RANK, EXTRA = 18, 256, 16
+#: Slots of the document frequency table.
+DF_BITS = 18
 #: Words in a window of a document and from one window to the next.
 WINDOW, STEP = 48, 24
 #: Least cosine of a candidate; least part of a passage's words in the common subsequence; least part of its answer.
@@ -88,15 +88,16 @@ def _sketch(vocabulary: np.ndarray, idf: np.ndarray, guess: np.ndarray):
     return run
 
 
-def latent_space(passages: DataFrame, idf: np.ndarray, rank: int = RANK, passes: int = 3) -> Space:
+def latent_space(passages: DataFrame, idf: np.ndarray, passes: int = 3) -> Space:
     """Axes of the passages' TF-IDF matrix by randomised subspace iteration.
 
     Every pass multiplies on the workers and sums the parts on the driver; the parts' size is the passages'
-    vocabulary times the rank. The axes are orthonormal and sorted by singular value.
+    vocabulary times their number. The axes are orthonormal and sorted by singular value. There are as many as
+    passages, so each passage lies wholly in the space and a window that equals it has cosine 1.
     """
     hashed = passages.select("text").mapInArrow(lambda it: (pa.RecordBatch.from_arrays([pa.array(np.unique(w.hash).view(np.int64))], ["h"]) for b in it for w in words(b.column("text"))), "h long").distinct().toPandas()["h"]
     vocabulary = np.sort(hashed.to_numpy(np.int64).view(np.uint64))
-    rank = min(rank + EXTRA, len(vocabulary), max(1, passages.count()))
+    rank = min(len(vocabulary), max(1, passages.count()))
     guess = np.random.default_rng(5).standard_normal((len(vocabulary), rank))
     singular = np.ones(rank)
     for _ in range(passes if len(vocabulary) else 0):
@@ -231,8 +232,8 @@ def _searcher(space: Space, idf: np.ndarray, passages: Passages):
     return run
 
 
-#: Passages that one search of the documents takes, which bounds the axes on the driver; more are searched in further blocks.
-BLOCK = 2_000
+#: Passages that one search of the documents takes, on average; each has an axis. More are searched in further blocks.
+BLOCK = 256
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame, answer: str | None = None) -> DataFrame:
@@ -246,11 +247,11 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, answer: str | None = Non
     nowhere found; equal rows give equal results, once for each (doc_id, item_id); case and ASCII signs don't matter; passages come in blocks of BLOCK.
     """
     spark = docs.sparkSession
-    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.lower("text").alias("text"), (F.lower(F.col(answer).cast("string")) if answer else F.lit(None).cast("string")).alias("answer")).where("text is not null and item_id is not null")
+    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.lower("text").alias("text"), (F.lower(F.col(answer).cast("string")) if answer else F.lit(None).cast("string")).alias("answer")).where("text is not null and item_id is not null").distinct()
     idf, out = inverse_frequencies(docs), None
     blocks = max(1, -(-items.count() // BLOCK))
     for block in range(blocks):
-        own = items.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == block)
+        own = items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == block)
         space = latent_space(own, idf)
         passages = prepare(own.orderBy("item_id").collect(), space, idf)
         if not passages.ids:

@@ -240,6 +240,16 @@ def test_decontamination(spark, empty, monkeypatch, block):
     assert decontam.clean(docs, items).count() == docs.count() - 3 and decontam.contaminated(empty, items).count() == 0 and decontam.contaminated(docs, items.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("n", [300, 1_000, 2_000])
+def test_decontamination_of_many_passages(spark, n):
+    """Verbatim passages are found however many the benchmark holds."""
+    texts = [prose(20_000 + i, 40) for i in range(n)]
+    items = spark.createDataFrame(list(enumerate(texts)), "item_id long, text string")
+    docs = spark.createDataFrame([(i, f"{prose(50_000 + i)} {t} {prose(60_000 + i)}", "en", "s", 1) for i, t in enumerate(texts)], DOCS)
+    found = {(x.doc_id, x.item_id) for x in decontam.contaminated(docs, items).collect()}
+    assert {(i, i) for i in range(n)} <= found
+
+
 def test_common_subsequence():
     r = np.random.default_rng(2)
     for _ in range(50):
