@@ -134,7 +134,8 @@ def resolve(sets: list[np.ndarray]) -> np.ndarray:
 
     Overlaps of one set with all others come from lists of the sets that hold each shingle. First, one set after
     another that nothing links yet is compared with all. A link that this can miss joins two components, and one of
-    them is not the largest; so then every other set outside the largest component is compared with all too.
+    them is not the largest; so then sets outside the largest component are compared with all too, until none is
+    left there. Which component is the largest is asked anew each time, as joins may change it.
     """
     m = len(sets)
     sizes = np.array([len(s) for s in sets])
@@ -160,11 +161,8 @@ def resolve(sets: list[np.ndarray]) -> np.ndarray:
     for i in range(m):
         if (label == label[i]).sum() == 1:
             compare(i)
-    largest = np.bincount(label).argmax()
-    for i in range(m):
-        if not compared[i] and label[i] != largest:
-            compare(i)
-            largest = np.bincount(label).argmax()
+    while len(rest := np.flatnonzero(~compared & (label != np.bincount(label).argmax()))):
+        compare(rest[0])
     return label
 
 

@@ -195,6 +195,27 @@ def test_resolve_on_random_sets():
         assert all((label[a] == label[b]) == (parent[a] == parent[b]) for a, b in itertools.combinations(range(len(sets)), 2))
 
 
+def test_resolve_when_the_largest_component_changes():
+    """Drifting copies, where smaller components join and overtake the largest one while sets are compared."""
+    for seed in (17, 52, 53, 61):
+        r, m, n = np.random.default_rng(seed), 150, 200
+        sets = [np.arange(n)]
+        for fresh in range(1, m):
+            s, k = sets[r.integers(len(sets))].copy(), r.integers(5, 30)
+            s[r.choice(n, k, replace=False)] = fresh * n + np.arange(k)
+            sets.append(s)
+        sets = [np.sort(sets[i]).astype(np.uint64) for i in r.permutation(m)]
+        held = np.zeros((m, m * n), np.float32)
+        for i, s in enumerate(sets):
+            held[i, s.astype(np.int64)] = 1
+        common = held @ held.T
+        linked, expected = 100 * common >= 75 * (2 * n - common), np.arange(m)
+        for _ in range(m):
+            expected = np.array([expected[x].min() for x in linked])
+        label = neardup.resolve(sets)
+        assert ((label[:, None] == label) == (expected[:, None] == expected)).all()
+
+
 def test_quality(spark, odd, empty, data):
     labels = table(spark, data.replace("0.001", "0.01"), "labels")
     docs = table(spark, data.replace("0.001", "0.01"), "documents")
