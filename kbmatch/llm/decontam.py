@@ -15,8 +15,10 @@ from .textbatch import plain_words as words
 
 #: Slots of the document frequency table.
 DF_BITS = 18
-#: Words in a window of a document and from one window to the next.
+#: Words in a window of a document and from one window to the next; longer passages are cut into pieces of at most a window.
 WINDOW, STEP = 48, 24
+#: For passages of fewer than SHORT words, further windows: for those of so many words or more, so wide, from one to the next.
+NARROW, SHORT = ((1, 1, 1), (2, 2, 1), (3, 3, 1), (6, 6, 1), (12, 12, 3)), 24
 #: Least cosine of a candidate; least part of a passage's words in the common subsequence; least part of its answer.
 COSINE, COMMON, ANSWER = 0.35, 0.60, 0.5
 #: Words of a passage without a stated answer that stand for one: its rarest.
@@ -60,6 +62,19 @@ def inverse_frequencies(docs: DataFrame) -> np.ndarray:
     return (1 + np.log((rows[0].rows + 1) / (df + 1))).astype(np.float32)
 
 
+def _pieces(offsets: np.ndarray) -> Iterator[tuple[int, int, int]]:
+    """Row, begin and end of every piece: each row in equal parts of at most WINDOW words."""
+    for row, (a, b) in enumerate(zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)):
+        parts = -(-(b - a) // WINDOW)
+        for k in range(parts):
+            yield row, a + (b - a) * k // parts, a + (b - a) * (k + 1) // parts
+
+
+def _count_pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        yield pa.RecordBatch.from_arrays([pa.array([sum(int((-(-w.counts // WINDOW)).sum()) for w in words(batch.column("text")))])], ["n"])
+
+
 @dataclass
 class Space:
     """Latent axes of the passages: a row of `axes` for each word that they hold."""
@@ -69,7 +84,7 @@ class Space:
 
 
 def _sketch(vocabulary: np.ndarray, idf: np.ndarray, guess: np.ndarray):
-    """One pass of the range finder: A'(A guess) summed over a task's passages, for A their TF-IDF rows."""
+    """One pass of the range finder: A'(A guess) summed over the pieces of a task's passages, for A their TF-IDF rows."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros((len(vocabulary), guess.shape[1]))
@@ -77,27 +92,30 @@ def _sketch(vocabulary: np.ndarray, idf: np.ndarray, guess: np.ndarray):
             for w in words(batch.column("text")):
                 at = np.searchsorted(vocabulary, w.hash)
                 weight = idf[w.hash >> np.uint64(64 - DF_BITS)].astype(np.float64)
-                for a, b in zip(w.offsets[:-1], w.offsets[1:], strict=True):
-                    if a < b:
-                        ids, back = np.unique(at[a:b], return_inverse=True)
-                        x = np.sqrt(np.bincount(back, weight[a:b] ** 2))
-                        x /= np.sqrt((x * x).sum())
-                        total[ids] += np.outer(x, x @ guess[ids])
+                for _, a, b in _pieces(w.offsets):
+                    ids, back = np.unique(at[a:b], return_inverse=True)
+                    x = np.sqrt(np.bincount(back, weight[a:b] ** 2))
+                    x /= np.sqrt((x * x).sum())
+                    total[ids] += np.outer(x, x @ guess[ids])
         yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], ["part"])
 
     return run
 
 
+def pieces_of(passages: DataFrame) -> int:
+    return passages.select("text").mapInArrow(_count_pieces, "n long").agg(F.sum("n").alias("n")).first().n or 0
+
+
 def latent_space(passages: DataFrame, idf: np.ndarray, passes: int = 3) -> Space:
-    """Axes of the passages' TF-IDF matrix by randomised subspace iteration.
+    """Axes of the TF-IDF matrix of the passages' pieces by randomised subspace iteration.
 
     Every pass multiplies on the workers and sums the parts on the driver; the parts' size is the passages'
-    vocabulary times their number. The axes are orthonormal and sorted by singular value. There are as many as
-    passages, so each passage lies wholly in the space and a window that equals it has cosine 1.
+    vocabulary times the pieces' number. The axes are orthonormal and sorted by singular value. There are as many as
+    pieces, so each piece lies wholly in the space and a window that equals it has cosine 1.
     """
     hashed = passages.select("text").mapInArrow(lambda it: (pa.RecordBatch.from_arrays([pa.array(np.unique(w.hash).view(np.int64))], ["h"]) for b in it for w in words(b.column("text"))), "h long").distinct().toPandas()["h"]
     vocabulary = np.sort(hashed.to_numpy(np.int64).view(np.uint64))
-    rank = min(len(vocabulary), max(1, passages.count()))
+    rank = min(len(vocabulary), max(1, pieces_of(passages)))
     guess = np.random.default_rng(5).standard_normal((len(vocabulary), rank))
     singular = np.ones(rank)
     for _ in range(passes if len(vocabulary) else 0):
@@ -111,13 +129,13 @@ def latent_space(passages: DataFrame, idf: np.ndarray, passes: int = 3) -> Space
 
 @dataclass
 class Passages:
-    """Passages in the latent space, for a bounded block of them."""
+    """Passages of a block, and their pieces in the latent space."""
 
     ids: list[int]
     words: list[np.ndarray]
     answers: list[np.ndarray]
-    idf: list[np.ndarray]
-    points: np.ndarray
+    points: np.ndarray  # a row a piece
+    owner: np.ndarray  # the passage of each piece
 
 
 def _place(space: Space, hashes: np.ndarray, weight: np.ndarray, row: np.ndarray, rows: int) -> np.ndarray:
@@ -135,8 +153,8 @@ def _place(space: Space, hashes: np.ndarray, weight: np.ndarray, row: np.ndarray
 
 
 def prepare(rows: list, space: Space, idf: np.ndarray) -> Passages:
-    out = Passages([], [], [], [], np.zeros((0, space.axes.shape[1])))
-    points = []
+    out = Passages([], [], [], np.zeros((0, space.axes.shape[1])), np.zeros(0, np.int64))
+    points, owner = [], []
     texts, answers = pa.array([r.text for r in rows], pa.string()), pa.array([r.answer for r in rows], pa.string())
     held = [[w.hash[a:b] for w in words(c) for a, b in zip(w.offsets[:-1], w.offsets[1:], strict=True)] for c in (texts, answers)]
     for row, own, answer in zip(rows, *held, strict=True):
@@ -145,13 +163,14 @@ def prepare(rows: list, space: Space, idf: np.ndarray) -> Passages:
         weight = idf[own >> np.uint64(64 - DF_BITS)].astype(np.float64)
         if not len(answer):
             answer = np.unique(own[np.argsort(-weight, kind="stable")[:ANSWER_WORDS]])
-        points.append(_place(space, own, weight, np.zeros(len(own), np.int64), 1)[0] / np.sqrt((weight * weight).sum()))
+        for _, a, b in _pieces(np.array([0, len(own)])):
+            points.append(_place(space, own[a:b], weight[a:b], np.zeros(b - a, np.int64), 1)[0] / np.sqrt((weight[a:b] ** 2).sum()))
+            owner.append(len(out.ids))
         out.ids.append(row.item_id)
         out.words.append(own)
         out.answers.append(answer)
-        out.idf.append(weight)
     if points:
-        out.points = np.array(points)
+        out.points, out.owner = np.array(points), np.array(owner)
     return out
 
 
@@ -164,23 +183,41 @@ def common_subsequence(a: np.ndarray, b: np.ndarray) -> int:
     return int(row[-1])
 
 
-def _match(w_hash: np.ndarray, windows: list[int], passages: Passages, item: int) -> tuple[float, float]:
-    """Of the best region around candidate windows: the part of the passage and of its answer that it holds."""
+def _match(w_hash: np.ndarray, windows: list[tuple[int, int]], passages: Passages, item: int) -> tuple[float, float]:
+    """Of the best region around candidate windows (width, start): the part of the passage and of its answer that it holds.
+
+    Windows that fit one long passage are one region. Regions with too little of the answer don't count.
+    """
     own, best = passages.words[item], (0.0, 0.0)
     near = np.isin(w_hash, own)
-    for start in windows:
-        a, b = max(0, start - len(own)), min(len(w_hash), start + WINDOW + len(own))
+    regions: list[list[int]] = []
+    for width, start in sorted(windows):
+        if regions and regions[-1][0] == width and start - regions[-1][1] <= len(own) - width:
+            regions[-1][2] = start
+        else:
+            regions.append([width, start, start])
+    for width, first, last in regions:
+        a, b = max(0, first - len(own)), min(len(w_hash), last + width + len(own))
         region = w_hash[a:b][near[a:b]]
-        common = common_subsequence(own, region) / len(own)
         answer = float(np.isin(passages.answers[item], region).mean())
-        best = max(best, (common, answer))
+        if answer >= ANSWER and len(region) >= COMMON * len(own):
+            best = max(best, (common_subsequence(own, region) / len(own), answer))
+        if best == (1.0, 1.0):
+            break
     return best
 
 
 def _searcher(space: Space, idf: np.ndarray, passages: Passages):
     known = np.zeros(1 << 20, bool)
     known[space.vocabulary >> np.uint64(44)] = True
-    squares, points = idf.astype(np.float64) ** 2, passages.points.astype(np.float32)
+    squares = idf.astype(np.float64) ** 2
+    # for each width of windows: step, the pieces that it looks for, their points, and which words they hold
+    sizes, searches = np.array([len(x) for x in passages.words])[passages.owner], []
+    for least, most, width, step in [(1, sizes.max(), WINDOW, STEP), *((n[0], m - 1, *n[1:]) for n, m in zip(NARROW, [*(x[0] for x in NARROW[1:]), SHORT], strict=True))]:
+        some = np.flatnonzero((sizes >= least) & (sizes <= most))
+        if len(some):
+            held = np.isin(space.vocabulary, np.concatenate([passages.words[i] for i in passages.owner[some]]))
+            searches.append((width, step, passages.owner[some], passages.points[some].astype(np.float32), held))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -192,35 +229,39 @@ def _searcher(space: Space, idf: np.ndarray, passages: Passages):
                 slot = w.hash >> np.uint64(64 - DF_BITS)
                 maybe = np.flatnonzero(known[w.hash >> np.uint64(44)])
                 at = np.minimum(np.searchsorted(space.vocabulary, w.hash[maybe]), len(space.vocabulary) - 1)
-                hit = maybe[space.vocabulary[at] == w.hash[maybe]]
+                same = space.vocabulary[at] == w.hash[maybe]
+                maybe, at = maybe[same], at[same]
                 weight = squares[slot]
-                inside = np.zeros(len(weight))
-                inside[hit] = weight[hit]
-                all_sum, in_sum = (np.concatenate([[0.0], np.cumsum(x)]) for x in (weight, inside))
-                # windows of every row; the last one ends with the row
-                made = np.maximum(0, -(-(w.counts - WINDOW) // STEP)) + (w.counts > 0)
-                row = np.repeat(np.arange(w.rows), made)
-                turn = np.arange(len(row)) - np.repeat(np.cumsum(made) - made, made)
-                start = np.maximum(w.offsets[row], np.minimum(w.offsets[row] + turn * STEP, w.offsets[row + 1] - WINDOW))
-                end = np.minimum(start + WINDOW, w.offsets[row + 1])
-                # the cosine is at most this share, as only words of passages have a place in the space
-                share = (in_sum[end] - in_sum[start]) / np.maximum(all_sum[end] - all_sum[start], 1e-12)
+                all_sum = np.concatenate([[0.0], np.cumsum(weight)])
                 found: dict[tuple[int, int], list] = {}
-                likely = np.flatnonzero(share >= COSINE**2)
-                for part in np.array_split(likely, max(1, -(-len(likely) // 1024))):
-                    if not len(part):
-                        continue
-                    size = end[part] - start[part]
-                    window = np.repeat(np.arange(len(part)), size)
-                    word = np.arange(len(window)) - np.repeat(np.cumsum(size) - size, size) + np.repeat(start[part], size)
-                    word, window = word[inside[word] > 0], window[inside[word] > 0]
-                    placed = _place(space, w.hash[word], np.sqrt(weight[word]), window, len(part))
-                    norm = np.sqrt(all_sum[end[part]] - all_sum[start[part]])
-                    cosine = placed @ points.T / norm[:, None]
-                    for k, item in zip(*np.nonzero(cosine >= COSINE), strict=True):
-                        own = found.setdefault((int(row[part[k]]), int(item)), [0.0, []])
-                        own[0] = max(own[0], float(cosine[k, item]))
-                        own[1].append(int(start[part[k]] - w.offsets[row[part[k]]]))
+                for width, step, owner, points, held in searches:
+                    hit = maybe[held[at]]
+                    inside = np.zeros(len(weight))
+                    inside[hit] = weight[hit]
+                    in_sum = np.concatenate([[0.0], np.cumsum(inside)])
+                    # windows of every row; the last one ends with the row
+                    made = np.maximum(0, -(-(w.counts - width) // step)) + (w.counts > 0)
+                    row = np.repeat(np.arange(w.rows), made)
+                    turn = np.arange(len(row)) - np.repeat(np.cumsum(made) - made, made)
+                    start = np.maximum(w.offsets[row], np.minimum(w.offsets[row] + turn * step, w.offsets[row + 1] - width))
+                    end = np.minimum(start + width, w.offsets[row + 1])
+                    # the cosine is at most the root of this share, as only words of passages have a place in the space
+                    share = (in_sum[end] - in_sum[start]) / np.maximum(all_sum[end] - all_sum[start], 1e-12)
+                    likely = np.flatnonzero(share >= COSINE**2)
+                    for part in np.array_split(likely, max(1, -(-len(likely) // 1024))):
+                        if not len(part):
+                            continue
+                        size = end[part] - start[part]
+                        window = np.repeat(np.arange(len(part)), size)
+                        word = np.arange(len(window)) - np.repeat(np.cumsum(size) - size, size) + np.repeat(start[part], size)
+                        word, window = word[inside[word] > 0], window[inside[word] > 0]
+                        placed = _place(space, w.hash[word], np.sqrt(weight[word]), window, len(part))
+                        norm = np.sqrt(all_sum[end[part]] - all_sum[start[part]])
+                        cosine = placed @ points.T / norm[:, None]
+                        for k, piece in zip(*np.nonzero(cosine >= COSINE), strict=True):
+                            own = found.setdefault((int(row[part[k]]), int(owner[piece])), [0.0, set()])
+                            own[0] = max(own[0], float(cosine[k, piece]))
+                            own[1].add((width, int(start[part[k]] - w.offsets[row[part[k]]])))
                 for (r, item), (cosine, starts) in found.items():
                     common, answer = _match(w.hash[w.offsets[r] : w.offsets[r + 1]], starts, passages, item)
                     if common >= COMMON and answer >= ANSWER:
@@ -232,24 +273,26 @@ def _searcher(space: Space, idf: np.ndarray, passages: Passages):
     return run
 
 
-#: Passages that one search of the documents takes, on average; each has an axis. More are searched in further blocks.
+#: Pieces of passages that one search of the documents takes, on average; each has an axis. More are searched in further blocks.
 BLOCK = 256
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame, answer: str | None = None) -> DataFrame:
     """doc_id, item_id, cosine, common, answer: the documents that hold a passage, or a paraphrase of it.
 
-    Word frequencies are those of all docs. The passages span a latent space (randomised SVD of their TF-IDF rows);
-    every window of every document is compared with every passage there, and a window whose weight
-    mostly lies on words that no passage has is left out first, as its cosine can't suffice. Candidates must then share
+    Word frequencies are those of all docs. The passages, cut into pieces no longer than a window, span a latent space
+    (randomised SVD of their TF-IDF rows); every window of every document is compared with every piece there, and a
+    window whose weight mostly lies on words that no piece has is left out first, as its cosine can't suffice. Passages
+    of fewer than SHORT words are also compared with windows not wider than they are, as the other words of a wide one
+    would hide them. What a window finds counts for the whole passage. Candidates must then share
     a subsequence of COMMON of the passage's words and ANSWER of its answer: the words of column `answer`
     if one is named and filled, else the passage's rarest words. Null and empty texts hold nothing and are
-    nowhere found; equal rows give equal results, once for each (doc_id, item_id); case and ASCII signs don't matter; passages come in blocks of BLOCK.
+    nowhere found; equal rows give equal results, once for each (doc_id, item_id); case and ASCII signs don't matter; passages come in blocks of about BLOCK pieces.
     """
     spark = docs.sparkSession
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.lower("text").alias("text"), (F.lower(F.col(answer).cast("string")) if answer else F.lit(None).cast("string")).alias("answer")).where("text is not null and item_id is not null").distinct()
     idf, out = inverse_frequencies(docs), None
-    blocks = max(1, -(-items.count() // BLOCK))
+    blocks = max(1, -(-pieces_of(items) // BLOCK))
     for block in range(blocks):
         own = items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == block)
         space = latent_space(own, idf)

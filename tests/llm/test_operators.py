@@ -271,6 +271,18 @@ def test_decontamination_of_many_passages(spark, n):
     assert {(i, i) for i in range(n)} <= found
 
 
+def test_decontamination_of_short_and_long_passages(spark):
+    """Verbatim passages are found whatever their length, short ones of frequent words among rare ones too."""
+    r, often = random.Random(8), [f"often{i}" for i in range(40)]
+    sizes = [1, 2, 3, 5, 8, 11, 15, 23, 24, 47, 49, 97, 600, 2_000]
+    texts = [" ".join(r.choice(often) if n < 24 else f"of{n}no{r.randrange(3 * n)}" for _ in range(n)) for n in sizes]
+    items = spark.createDataFrame(list(enumerate(texts)), "item_id long, text string")
+    rare = lambda i: " ".join(f"rare{i}no{k}" for k in range(100))
+    rows = [(i, f"{rare(i)} {t} {rare(-1 - i)}") for i, t in enumerate(texts)] + [(100 + i, " ".join(r.sample(often, 20)) + " " + rare(100 + i)) for i in range(50)]
+    found = {(x.doc_id, x.item_id) for x in decontam.contaminated(spark.createDataFrame([(i, t, "en", "s", 1) for i, t in rows], DOCS), items).collect()}
+    assert {(i, i) for i in range(len(sizes))} <= found and not any(item > 7 and doc != item for doc, item in found)
+
+
 def test_common_subsequence():
     r = np.random.default_rng(2)
     for _ in range(50):
