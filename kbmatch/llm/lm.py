@@ -21,8 +21,8 @@ HEAD = 1 << 17
 CONTEXT = 4_096
 #: Hashed rows of class weights and of member weights.
 CLASS_BITS, MEMBER_BITS = 14, 15
-#: Rounds of training; in each a worker steps on one position in EVERY, other ones each round, of all its documents.
-ROUNDS, EVERY, MINIBATCH, RATE = 2, 32, 4_096, 0.25
+#: Rounds of training; each position of every document is stepped on in one of them.
+ROUNDS, MINIBATCH, RATE = 2, 4_096, 0.25
 #: Added to each count.
 ADD = 0.1
 _END, _START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
@@ -174,9 +174,10 @@ def _trainer(model: Model, vocabulary: Vocabulary, turn: int, parts: int, spread
             for w in words(batch.column("text")):
                 t = tokens(w)
                 rank, _ = vocabulary.look(t.hash)
-                # a position is drawn by a hash of its row's length and its place: other ones each turn
-                draw = mix(np.arange(len(rank), dtype=np.uint64) * np.uint64(31) + np.repeat(np.diff(t.offsets), np.diff(t.offsets)).astype(np.uint64)) % np.uint64(EVERY)
-                at = np.flatnonzero(draw == turn)
+                # a position's round is a hash of its row's length and its place in the row, whatever the batches are
+                length = np.repeat(np.diff(t.offsets), np.diff(t.offsets))
+                place = np.arange(len(rank)) - np.repeat(t.offsets[:-1], np.diff(t.offsets))
+                at = np.flatnonzero(mix(place.astype(np.uint64) * np.uint64(31) + length.astype(np.uint64)) % np.uint64(ROUNDS) == turn)
                 features = _contexts(t, rank)[:, at]
                 held.append((features, np.where(rank[at] < CLASSES * MEMBERS, rank[at] // MEMBERS, CLASSES + t.group[at]), rank[at] % MEMBERS))
                 size += len(at)
@@ -217,7 +218,7 @@ def train(scratch: Scratch, docs: DataFrame) -> tuple[Model, Vocabulary, DataFra
     """The model, the head of the vocabulary and the table of all counts (h, g, c), from all texts of docs.
 
     Counts are exact and cover every token. In each of ROUNDS rounds every task starts from the common weights,
-    steps through its own documents, and the weights come together as their mean, in two levels of
+    steps through its share of the positions of its own documents, and the weights come together as their mean, in two levels of
     sums by block; so what is gathered grows with the number of tasks.
     """
     counted = docs.select("text").mapInArrow(_count, "h long, g long, c long")

@@ -246,6 +246,18 @@ def test_lm(spark, odd, empty, data):
     assert sum(r.score for r in held) > sum(r.base_score for r in held)
 
 
+def test_lm_steps_on_every_position():
+    """Over the rounds every token is stepped on once, in documents of any length."""
+    for n in (1, 2, 5, 16, 61, 300):
+        batch = pa.RecordBatch.from_arrays([pa.array([prose(i, n - 1) for i in range(7)])], ["text"])
+        vocabulary = lm.Vocabulary(np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64), 0, 0, np.full(lm.OTHERS, lm.ADD))
+        seen = 0
+        for turn in range(lm.ROUNDS):
+            for out in lm._trainer(lm.Model.new(), vocabulary, turn, 16, 16)(iter([batch])):
+                seen += out.column("weight")[0].as_py()
+        assert seen == 7 * n
+
+
 @pytest.mark.parametrize("block", [decontam.BLOCK, 2])
 def test_decontamination(spark, empty, monkeypatch, block):
     monkeypatch.setattr(decontam, "BLOCK", block)
