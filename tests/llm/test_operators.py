@@ -308,9 +308,35 @@ def _is_subsequence(x, y):
     return all(any(v == w for w in it) for v in x)
 
 
-@pytest.mark.parametrize("n, bucket", [(300, ann.BUCKET), (3000, 64)])
-def test_nearest_neighbours(spark, monkeypatch, n, bucket):
-    monkeypatch.setattr(ann, "BUCKET", bucket)
+def test_products_come_in_order():
+    """The heap of perturbations against all combinations."""
+    r = np.random.default_rng(4)
+    for lines in (1, 3, 4):
+        options = [sorted(((float(p), c) for c, p in enumerate(r.random(5))), reverse=True) for _ in range(lines)]
+        every = sorted((-math.prod(p for p, _ in x) for x in itertools.product(*options)))
+        sums = [s for s, _ in ann._best_products(options)]
+        assert np.diff([0.0, *sums]) == pytest.approx([-p for p in every]) and len({tuple(c) for _, c in ann._best_products(options)}) == 5**lines
+
+
+def test_visits_are_part_of_the_buckets(spark, monkeypatch):
+    """At some hundred vectors already several tables with several hash values; fewer visits find less."""
+    r = np.random.default_rng(9)
+    x = r.standard_normal((800, 24))
+    hashes = ann.fit(x, len(x), 11)
+    assert hashes.shifts.shape[0] >= 2 and hashes.shifts.shape[1] >= 3
+    vectors = spark.createDataFrame([(i, [float(v) for v in a]) for i, a in enumerate(x)], "vec_id long, embedding array<float>")
+    asked = vectors.where("vec_id % 10 = 0")
+    best = {q: set(np.argsort(((x - x[q]) ** 2).sum(1))[1:11].tolist()) for q in range(0, 800, 10)}
+    recall = lambda: sum(z.vec_id in best[z.query_id] for z in ann.search(vectors, asked).collect()) / 800
+    assert 0.2 < ann.share_met(vectors, asked) < 0.9 and recall() >= 0.9
+    monkeypatch.setattr(ann, "SUCCESS", 0.3)
+    assert ann.share_met(vectors, asked) < 0.4 and recall() < 0.8
+
+
+@pytest.mark.parametrize("n, block", [(300, ann.BLOCK), (3000, 100)])
+def test_nearest_neighbours(spark, monkeypatch, n, block):
+    monkeypatch.setattr(ann, "BLOCK", block)
+    monkeypatch.setattr(ann, "QUERY_BLOCK", block // 10)
     r = np.random.default_rng(7)
     x = np.concatenate([r.standard_normal((n // 2, 16)), 0.05 * r.standard_normal((n // 2, 16)) + r.standard_normal((5, 16))[r.integers(0, 5, n // 2)]]).astype(np.float32)
     x[10:40] = x[0]  # copies
