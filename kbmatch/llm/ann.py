@@ -37,6 +37,7 @@ class Hashes:
     spread: float = 1.0  # mean squared distance from the centre
     middle: np.ndarray | None = None  # of the projections on each line
     sd: np.ndarray | None = None
+    success: float = SUCCESS
 
     def lines(self, x: np.ndarray) -> np.ndarray:
         """Projections: tables, rows, hashes."""
@@ -67,7 +68,7 @@ class Hashes:
         the product over its lines; perturbed buckets come from a heap in order of that product.
         """
         tables, hashes = self.shifts.shape
-        enough = 1 - (1 - SUCCESS) ** (1 / tables)
+        enough = 1 - (1 - self.success) ** (1 / tables)
         near = np.clip(1 - self.radius(x, k) ** 2 / (2 * self.spread), 0.0, 1 - 1e-9)[:, None]
         lines, own = self.lines(x), self.cells(x)
         for i in range(len(x)):
@@ -122,7 +123,7 @@ def fit(sample: np.ndarray, rows: int, k: int, seed: int = 11) -> Hashes:
     """
     hashes = max(LEAST_HASHES, round(math.log2(max(1, rows) / BUCKET)))
     random, dimension = np.random.default_rng(seed), sample.shape[1]
-    made = Hashes(random.standard_normal((TABLES, hashes, dimension)), np.zeros((TABLES, hashes)), 1.0, sample)
+    made = Hashes(random.standard_normal((TABLES, hashes, dimension)), np.zeros((TABLES, hashes)), 1.0, sample, success=SUCCESS)
     some = sample[:500]
     one, two = (float(np.median(made.radius(some, n))) for n in (k, 2 * k))
     grows = min(float(dimension), max(1.0, math.log(2) / math.log(two / one))) if two > one * (1 + 1e-9) else float(dimension)
