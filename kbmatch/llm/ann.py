@@ -117,20 +117,22 @@ def _best_products(options: list[list[tuple[float, int]]]) -> Iterator[tuple[flo
 def fit(sample: np.ndarray, rows: int, k: int, seed: int = 11) -> Hashes:
     """Hashes for `rows` vectors from a bounded sample.
 
-    Their number follows the number of vectors, so a bucket holds about BUCKET of them. The distance to the k-th
-    neighbour is that in the sample, shrunk by (sample / rows)^(1 / dimension), for the dimension that the growth from the
-    k-th to the 2k-th neighbour shows; the cells' width follows it.
+    The distance to the k-th neighbour is that in the sample, shrunk by (sample / rows)^(1 / dimension), for the
+    dimension that the growth from the k-th to the 2k-th neighbour shows; the cells' width follows it. A line has about
+    sqrt(2 pi e) deviations over width cells that matter, so as many lines are taken as leave about BUCKET vectors in a
+    bucket.
     """
-    hashes = max(LEAST_HASHES, round(math.log2(max(1, rows) / BUCKET)))
     random, dimension = np.random.default_rng(seed), sample.shape[1]
-    made = Hashes(random.standard_normal((TABLES, hashes, dimension)), np.zeros((TABLES, hashes)), 1.0, sample, success=SUCCESS)
+    made = Hashes(np.zeros((TABLES, 0, dimension)), np.zeros((TABLES, 0)), 1.0, sample, success=SUCCESS)
     some = sample[:500]
     one, two = (float(np.median(made.radius(some, n))) for n in (k, 2 * k))
     grows = min(float(dimension), max(1.0, math.log(2) / math.log(two / one))) if two > one * (1 + 1e-9) else float(dimension)
     made.shrink = min(1.0, (len(sample) / max(1, rows)) ** (1 / grows))
     made.width = WIDTH * float(np.quantile(made.radius(some, k), 0.9)) or 1.0
-    made.shifts = random.uniform(0, made.width, made.shifts.shape)
     made.spread = float(((sample - sample.mean(0)) ** 2).sum(1).mean()) or 1.0
+    cells = max(2.0, math.sqrt(2 * math.pi * math.e * made.spread) / made.width)
+    hashes = max(LEAST_HASHES, round(math.log(max(1, rows) / BUCKET, cells)))
+    made.directions, made.shifts = random.standard_normal((TABLES, hashes, dimension)), random.uniform(0, made.width, (TABLES, hashes))
     lines = made.lines(sample)
     made.middle, made.sd = lines.mean(1), lines.std(1)
     return made
