@@ -360,19 +360,88 @@ def test_nearest_neighbours(spark, monkeypatch, n, block):
 
 def test_html(spark):
     page = '<html><body><header><h1>Site</h1></header><nav><ul><li>Menu</ul></nav><div class="cookie-notice">We</div><main><article><h2>Ti&eacute;tle</h2><p>One <i>tw</i>o<br>three<script>var a="</p>"</script><div id="comments">bad</div><aside>x</aside><ul><li>a<li>b</ul></article></main><form>in</form><div class="sidebar">s</div><footer>f</footer></body></html>'
-    assert html_wrapper.main_text(html_wrapper.parse(page), set()) == "Tiétle One two three a b"
+    assert html_wrapper.main_text(html_wrapper.parse(page)) == "Tiétle One two three a b"
     rows = [(i, f"http://Host.example/{i}", f"<body><div class=x>Fixed line</div><article><p>{prose(i, 20)}</p><p>Read our terms</p></article></body>") for i in range(6)] + [(6, None, None), (7, "bad", "plain &amp; <b>te</b>xt"), (8, "http://h", "")]
-    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    deep = "<div>" * 3000 + "deep <b>down</b>" + "</div>" * 3000
+    rows += [(9, "http://deep/", deep), (9, "http://deep/", deep), (10, "http://long/", "<p>" + prose(1, 150_000) + "</p>"), (None, "http://h", "<p>no id</p>")]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").withColumns({"host": F.lit("clash"), "rule": F.lit("clash"), "text": F.lit("clash")})
     got = {r.page_id: r for r in html_wrapper.extract(pages).collect()}
-    assert len(got) == 9 and got[6].text == got[8].text == "" and got[7].text == "plain & text" and all(got[i].text.startswith(prose(i, 20)) and got[i].n_chars == len(got[i].text) for i in range(6))
+    assert html_wrapper.extract(pages).count() == len(rows) and got[6].text == got[8].text == "" and got[7].text == "plain & text" and all(got[i].text.startswith(prose(i, 20)) and got[i].n_chars == len(got[i].text) for i in range(6))
+    assert got[9].text == "deep down" and got[10].text == prose(1, 150_000) and got[None].text == "no id"
     w = {r.host: r.wrapper for r in html_wrapper.wrappers(pages).collect()}
     assert "host.example" in w and html_wrapper.extract(pages.limit(0)).count() == 0
 
 
+def test_pages_that_never_close():
+    """Unclosed tags and quotes, many kinds of children: time grows with the length, no text is lost."""
+    import time
+
+    for part, kept in (("<a ", "<a "), ('<a "', '<a "'), ("<b>x", "x"), ("<i>x</i><p>y</p>", "xy"), ("<h2>a</h2><p>b</p><ul><li>c</ul>", "abc"), ('<div class="k">z</div><hr>', "z")):
+        began = time.process_time()
+        for n in (2_000, 20_000):
+            page = part * n
+            text = html_wrapper.main_text(html_wrapper.parse(page))
+            html_wrapper.merge(html_wrapper.shape(html_wrapper.parse(page)), html_wrapper.shape(html_wrapper.parse(page[: len(page) // 2])))
+            assert text.replace(" ", "") == (kept * n).replace(" ", "")
+        assert time.process_time() - began < 60
+
+
 def test_wrappers_generalise():
     a, b = (html_wrapper.shape(html_wrapper.parse(t)) for t in ("<ul><li>a<li>b</ul><p>x", "<ul><li>a</ul><hr><p>y"))
     assert html_wrapper.expression(html_wrapper.merge(a, b)) == "(ul(li(#text)+) hr? p(#text))"
 
 
+def _induced(pages, names):
+    w, seen = None, set()
+    for page in pages:
+        s = html_wrapper.shape(html_wrapper.parse(page), names)
+        seen.add(html_wrapper._digest("".join(html_wrapper._slots(s))))
+        w = s if w is None else html_wrapper.merge(w, s)
+    return html_wrapper.locate(w, len(seen) >= html_wrapper.DISTINCT)
+
+
+def test_wrapper_finds_the_article_without_names():
+    """Pages of one template with classes that say nothing: fixed lines, link lists, optional boxes and short varying ones beside the article."""
+    for site in range(12):
+        r, pages, truth = random.Random(site), [], []
+        for i in range(12):
+            own = 900 * site + 30 * i
+            blocks = [prose(own + 1, 8)] + [prose(own + 2 + k, r.randint(3, 60)) for k in range(r.randint(1, 6))]
+            box = f"<div class=q9>{prose(own + 20, 4)}</div>" if r.random() < 0.5 else ""
+            links = "".join(f"<li><a href=/{k}>{prose(own + 21 + k, 2)}</a>" for k in range(r.randint(2, 7)))
+            fixed = f"<div class=v2><p>{prose(77_000 + site, 200)}</p><p>{prose(78_000 + site, 9)}</p></div>"
+            inside = f"<p class=t>{prose(79_000 + site, 6)}</p>"
+            article = f"<h1>{blocks[0]}</h1>" + "".join(f"<p>{b}</p>" for b in blocks[1:]) + inside
+            middle = [box, f"<ul>{links}</ul>", fixed] if site % 2 else [fixed, f"<ul>{links}</ul>", box]
+            pages.append(f"<html><body><div class=a1>{''.join(middle)}<div class=b2>{article}</div></div><div class=z>{prose(80_000 + site, 12)} {i}</div></body></html>")
+            truth.append(" ".join(blocks))
+        rule = _induced(pages, True)
+        got = [html_wrapper.main_text(html_wrapper.parse(p), rule) for p in pages]
+        assert got == truth
+        alone = [html_wrapper.main_text(html_wrapper.parse(p)) for p in pages]
+        assert sum(x == y for x, y in zip(alone, truth, strict=True)) == 0  # without the host's wrapper no page comes out right
+
+
+def test_wrapper_alone_finds_the_given_articles():
+    """All pages of sf0.1 without any look at element names and classes: the host's wrapper gives what the names give; single pages don't."""
+    import pyarrow.parquet as pq
+
+    t = pq.read_table("/root/testdata/sf0.1/pages.parquet").to_pandas()
+    hosts = collections.defaultdict(list)
+    for u, h in zip(t.url, t.html, strict=True):
+        hosts[re.sub(r"^\w+://", "", u).split("/")[0]].append(h)
+    differ = alone = 0
+    for pages in hosts.values():
+        rule, plain = _induced(pages, False), _induced(pages, True)
+        for p in pages:
+            tree = html_wrapper.parse(p)
+            brute = re.search(r"<article>(.*)</article>", p, re.S)[1]
+            brute = " ".join(html_wrapper.html.unescape(re.sub(r"</?(?:b|i|a)\b[^>]*>", "", re.sub(r"</?(?:p|h1|br)\b[^>]*>", " ", brute))).split())
+            assert html_wrapper.main_text(tree, plain) == brute
+            differ += html_wrapper.main_text(tree, rule, False) != brute
+            alone += html_wrapper.main_text(tree, None, False) != brute
+    assert differ == 0 and alone > 50
+
+
 def test_scratch_needs_a_shared_folder(spark):
     assert Scratch(spark, "x").path("y").count("x-") == 1
