@@ -37,6 +37,12 @@ def _digits(s: str) -> str:
     return "".join(c for c in s if "0" <= c <= "9")
 
 
+def _at_most_255(digits: str) -> bool:
+    """Of ASCII digits, however many; leading zeros count for nothing."""
+    own = digits.lstrip("0")
+    return len(own) < 3 or (len(own) == 3 and own <= "255")
+
+
 def base_spans(text: str) -> list[Span]:
     """Leftmost non-overlapping matches of each kind that hold; sorted by start, then kind."""
     out: list[Span] = []
@@ -53,7 +59,7 @@ def base_spans(text: str) -> list[Span]:
         else:
             at = text.find("@", at + 1)
     for m in _IP.finditer(text):
-        if all(int(p) <= 255 for p in m[0].split(".")):
+        if all(_at_most_255(p) for p in m[0].split(".")):
             out.append((m.start(), "ip", m.end()))
     for m in _CARD.finditer(text):
         digits = _digits(m[0])
@@ -67,8 +73,8 @@ def base_spans(text: str) -> list[Span]:
 
 # --- the model -------------------------------------------------------------------------------------------------
 
-#: Longest entity in words; words beside a marked one that belong to its zone.
-LONGEST, MARGIN = 8, 3
+#: Longest entity in words; words beside a marked one that belong to its zone; words of a zone.
+LONGEST, MARGIN, ZONE = 8, 3, 60
 #: Zones that the model is fitted on at most, and passes over them.
 SAMPLE, EPOCHS = 1_200, 8
 #: A span is added from this posterior chance on.
@@ -86,6 +92,7 @@ class Zone:
     words: list[str]
     starts: list[int]
     ends: list[int]
+    cut: bool = False  # the run goes on; the next zone begins LONGEST words before this one's end
 
 
 def _marked(word: str) -> bool:
@@ -93,7 +100,10 @@ def _marked(word: str) -> bool:
 
 
 def zones(text: str) -> Iterator[Zone]:
-    """Word runs that may hold an entity: marked words with MARGIN words on either side."""
+    """Word runs that may hold an entity: marked words with MARGIN words on either side.
+
+    A run of more than ZONE words comes in zones that overlap by the longest entity, so none is lost at a seam.
+    """
     found = [(m[0], m.start(), m.end()) for m in _WORD.finditer(text)] if _HINT.search(text) else []
     i, n = 0, len(found)
     while i < n:
@@ -101,13 +111,14 @@ def zones(text: str) -> Iterator[Zone]:
             i += 1
             continue
         a, last, j = max(0, i - MARGIN), i, i + 1
-        while j < n and j <= last + 2 * MARGIN and j - a < 60:
+        while j < n and j <= last + 2 * MARGIN and j - a < ZONE:
             if _marked(found[j][0]):
                 last = j
             j += 1
-        part = found[a : min(n, last + MARGIN + 1)]
-        yield Zone(*(list(x) for x in zip(*part, strict=True)))
-        i = last + 1
+        cut = j < n and j - a >= ZONE and j <= last + 2 * MARGIN
+        end = j if cut else min(n, last + MARGIN + 1)
+        yield Zone(*(list(x) for x in zip(*found[a:end], strict=True)), cut)
+        i = end - LONGEST + MARGIN if cut else last + 1
 
 
 def trim(zone: Zone, i: int, j: int) -> tuple[int, int, str]:
@@ -136,7 +147,7 @@ def segment_features(zone: Zone, i: int, j: int, kind: str) -> list[str]:
     facts = [
         "bias", f"words={j - i}", f"digits={min(len(digits), 21)}", f"letters={min(letters, 8)}", f"shape={_shape(core)[:24]}",
         f"luhn={14 <= len(digits) <= 19 and luhn(digits)}", f"at={'@' in core or bool(re.search(r'[(<{[ ]at[)>}\\] ]', low))}", f"dot={bool(re.search(r'[(<{[ ]dot[)>}\\] ]|[a-z0-9][.][a-z]{2,}$', low))}",
-        f"plus={core[:1] == '+' or core[:2] == '00'}", f"round={'(' in core and ')' in core}", f"octets={len([o for o in octets if o.isdigit() and int(o) <= 255])}of{min(len(octets), 6)}",
+        f"plus={core[:1] == '+' or core[:2] == '00'}", f"round={'(' in core and ')' in core}", f"octets={len([o for o in octets if o and not o.strip('0123456789') and _at_most_255(o)])}of{min(len(octets), 6)}",
         f"groups={'-'.join(str(len(g)) for g in re.split(r'[^0-9]+', core.strip('+() ')) if g)[:24] if letters == 0 else 'x'}",
         f"before={zone.words[i - 1].lower().strip('.,:;()') if i and zone.words[i - 1].lower().strip('.,:;()') in CUES else ''}", f"token={bool(re.search(r'[0-9][a-f]|[a-f][0-9]', low)) and '@' not in core}",
     ]
@@ -305,6 +316,8 @@ def find(text: str, model: Field) -> tuple[list[Span], list[Span]]:
         if sum(1 for i in range(len(zone.words)) for _ in candidates(zone, i)) == 0:
             continue
         for i, j, kind, chance in model.decode(zone):
+            if zone.cut and j == len(zone.words):
+                continue  # whole in the next zone
             start, end, _ = trim(zone, i, j)
             if chance >= SURE and start < end and all(end <= a or start >= b for a, b in taken):
                 more.append((start, kind, end))
@@ -328,25 +341,28 @@ def redact(text: str, spans: list[Span]) -> str:
 
 #: Texts that training zones are taken from at most, out of POOL times as many documents with the smallest hashes.
 TEXTS, POOL = 1_500, 6
-RESULT = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string"
+RESULT = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_found long, n_added long"
+#: Texts of so many signs or more are not trained on, which bounds what the driver gets; they are searched whole.
+TRAIN_SIGNS = 20_000
 
 
 def train(docs: DataFrame) -> Field:
-    """A field from a bounded sample of texts that hold a digit or an at sign; shorter than 20,000 signs, to bound the driver.
+    """A field from a bounded sample of texts that hold a digit or an at sign; shorter than TRAIN_SIGNS.
 
     A hash of doc_id first cuts the documents to about TEXTS * POOL, so what reaches the driver does not grow with them.
     """
     share = max(1, docs.count() // (TEXTS * POOL))
     pool = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(share)) == 0)
-    few = pool.where(F.col("text").rlike("[0-9@]") & (F.length("text") < 20_000)).orderBy(F.xxhash64("doc_id"), "doc_id").select("text").limit(TEXTS)
+    few = pool.where(F.col("text").rlike("[0-9@]") & (F.length("text") < TRAIN_SIGNS)).orderBy(F.xxhash64("doc_id"), "doc_id").select("text").limit(TEXTS)
     return fit([r.text for r in few.collect()])
 
 
 def detect(docs: DataFrame, model: Field | None = None) -> DataFrame:
-    """doc_id, counts, digest of the base spans, and all spans; one row per row of docs.
+    """doc_id, counts, digest of the base spans, all spans, their number, and how many the field added; one row per row of docs.
 
     Counts are of all spans, base and added. Null and empty texts have none. Offsets are code points, ends exclusive.
-    Texts are searched whole; equal texts get equal spans.
+    Texts are searched whole, whatever their length; equal texts get equal spans, repeated rows and a null doc_id keep
+    their rows, other columns of docs don't matter, an empty table gives no rows.
     """
     model = model or train(docs)
 
@@ -360,7 +376,9 @@ def detect(docs: DataFrame, model: Field | None = None) -> DataFrame:
                     out[f"n_{kind}"].append(sum(k == kind for _, k, _ in spans))
                 out["base_sha256"].append(hashlib.sha256(spelled(base).encode()).hexdigest())
                 out["spans"].append(spelled(spans))
-            kinds = [pa.int64()] * 4 + [pa.string()] * 2
+                out["n_found"].append(len(spans))
+                out["n_added"].append(len(spans) - len(base))
+            kinds = [pa.int64()] * 4 + [pa.string()] * 2 + [pa.int64()] * 2
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(out[n], k) for n, k in zip(names[1:], kinds, strict=True))], names)
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, RESULT)

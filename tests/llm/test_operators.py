@@ -138,6 +138,71 @@ def test_pii_field_adds(spark, odd, empty, data):
     assert pii.redact("a b@c.de f", pii.base_spans("a b@c.de f")) == "a [email] f"
 
 
+@pytest.mark.parametrize("text", ["1" * 5000 + ".1.1.1", "call 1234.\u00b2 now", "123456\u00b2", "0" * 5000, "+" + "1 " * 4000, "\u0661" * 20 + "@x.yz", "@" * 3000, "9" * 100_000 + " " + "1.2.3.4"])
+def test_pii_of_hostile_texts(text):
+    base, spans = pii.find(text, pii.Field())
+    assert set(base) <= set(spans) and all(0 <= a < b <= len(text) for a, _, b in spans)
+    if text.startswith("111"):
+        assert [k for _, k, _ in base if k == "ip"] == []
+
+
+def _segmentations(n, lattice, at=0):
+    if at == n:
+        yield []
+    for j, kind, _, s in lattice[at] if at < n else ():
+        for rest in _segmentations(n, lattice, j):
+            yield [(at, j, kind, s), *rest]
+
+
+def test_pii_field_against_enumeration():
+    """The best segmentation and every span's posterior, by all segmentations of short zones."""
+    r = random.Random(11)
+    for _ in range(40):
+        line = " ".join(r.choice(["call", "12345", "(555)", "77-4411", "x@y", "[at]", "host.org", "9.9.9.9", "text"]) for _ in range(r.randint(2, 5)))
+        found = [(m[0], m.start(), m.end()) for m in pii._WORD.finditer(line)]
+        zone, model = pii.Zone(*(list(x) for x in zip(*found))), pii.Field()
+        for row in model.lattice(zone):
+            for _, _, features, _ in row:
+                for f in features:
+                    model.weights[f] = random.Random(f).uniform(-1, 1)
+        lattice, n = model.lattice(zone), len(zone.words)
+        every = list(_segmentations(n, lattice))
+        weight = [math.exp(sum(s for *_, s in x)) for x in every]
+        best = max(range(len(every)), key=weight.__getitem__)
+        got = model.decode(zone)
+        assert [(i, j, k) for i, j, k, _ in got] == [(i, j, k) for i, j, k, _ in every[best] if k]
+        for i, j, k, chance in got:
+            held = sum(w for x, w in zip(every, weight) if any((a, b, c) == (i, j, k) for a, b, c, _ in x))
+            assert chance == pytest.approx(held / sum(weight))
+
+
+def test_pii_zones_have_no_seam():
+    """A run of numbers longer than a zone: an entity at any place lies whole in some zone, and not at a cut end."""
+    for place in range(40, 80):
+        words = [f"{1000 + k}" for k in range(120)]
+        words[place : place + 3] = ["(017)", "555", "7713"]
+        inside = [z for z in pii.zones(" ".join(words)) for i in range(len(z.words) - 2) if z.words[i : i + 3] == ["(017)", "555", "7713"] and not (z.cut and i + 3 == len(z.words))]
+        assert inside
+
+
+def test_pii_added_spans_are_right(spark, data):
+    """On a labelled set made here, of forms that no pattern knows: precision and recall of what the field adds."""
+    docs = table(spark, data.replace("0.001", "0.1"), "documents")
+    model, hits, wrong, total = pii.train(docs), 0, 0, 0
+    for i in range(300):
+        r = random.Random(i)
+        d = lambda n, r=r: "".join(r.choice("123456789") for _ in range(n))
+        new, kind = [(f"({d(3)}) {d(3)}-{d(4)}", "phone"), (f"{d(3)}-{d(3)}-{d(4)}", "phone"), (f"{prose(i, 1)}{i} (at) {prose(i + 1, 1)}.com", "email"), (f"{d(2)}[.]{d(2)}[.]1[.]{d(2)}", "ip")][i % 4]
+        text = f"{prose(i + 5, 9)} {new} {prose(i + 6, 9)} {d(4)} {prose(i + 7, 4)} v{i % 9}.{d(1)} {d(2)},{d(3)}"
+        start = text.index(new)
+        base, spans = pii.find(text, model)
+        more = set(spans) - set(base)
+        total += 1
+        hits += (start, kind, start + len(new)) in more
+        wrong += len(more) - ((start, kind, start + len(new)) in more)
+    assert hits / total >= 0.6 and wrong <= 0.2 * max(1, hits), (hits, wrong, total)
+
+
 def brute_components(rows):
     sets = {}
     for i, t in rows:
