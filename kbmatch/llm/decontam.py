@@ -21,6 +21,10 @@ WINDOW, STEP = 48, 24
 NARROW, SHORT = ((1, 1, 1), (2, 2, 1), (3, 3, 1), (6, 6, 1), (12, 12, 3)), 24
 #: Least cosine of a candidate; least part of a passage's words in the common subsequence; least part of its answer.
 COSINE, COMMON, ANSWER = 0.35, 0.60, 0.5
+#: Axes of a block's latent space: half as many as pieces, at most RANK, and one more for each piece of which they hold less than HELD.
+RANK, HELD = 128, 0.25
+#: Least part of a window's weight on words of passages for its other words to learn from it; slots of the table that holds those.
+CONTEXT, FOLD_BITS = 0.2, 16
 #: Words of a passage without a stated answer that stand for one: its rarest.
 ANSWER_WORDS = 8
 
@@ -52,14 +56,14 @@ def _add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(list(sums)), pa.array([v[0] for v in sums.values()]), pa.array([v[1].tobytes() for v in sums.values()], pa.binary())], ["block", "rows", "counts"])
 
 
-def inverse_frequencies(docs: DataFrame) -> np.ndarray:
-    """idf of each hash slot over all texts of docs: 1 + ln((n + 1) / (df + 1)); the table's size is fixed."""
+def inverse_frequencies(docs: DataFrame) -> tuple[np.ndarray, int]:
+    """idf of each hash slot over all texts of docs, 1 + ln((n + 1) / (df + 1)), and n; the table's size is fixed."""
     made = docs.select(F.lower("text").alias("text")).mapInArrow(_frequencies, "block long, rows long, counts binary")
     rows = made.repartition(16, "block").mapInArrow(_add, made.schema).orderBy("block").collect()
     if not rows:
-        return np.ones(1 << DF_BITS, np.float32)
+        return np.ones(1 << DF_BITS, np.float32), 0
     df = np.concatenate([np.frombuffer(r.counts, np.int64) for r in rows])
-    return (1 + np.log((rows[0].rows + 1) / (df + 1))).astype(np.float32)
+    return (1 + np.log((rows[0].rows + 1) / (df + 1))).astype(np.float32), rows[0].rows
 
 
 def _pieces(offsets: np.ndarray) -> Iterator[tuple[int, int, int]]:
@@ -77,10 +81,11 @@ def _count_pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
 
 @dataclass
 class Space:
-    """Latent axes of the passages: a row of `axes` for each word that they hold."""
+    """Latent axes: a row of `axes` for each word of the passages, and rows by hash slot for words that documents use in their contexts."""
 
     vocabulary: np.ndarray  # sorted hashes
     axes: np.ndarray
+    folded: np.ndarray | None = None
 
 
 def _sketch(vocabulary: np.ndarray, idf: np.ndarray, guess: np.ndarray):
@@ -107,15 +112,14 @@ def pieces_of(passages: DataFrame) -> int:
 
 
 def latent_space(passages: DataFrame, idf: np.ndarray, passes: int = 3) -> Space:
-    """Axes of the TF-IDF matrix of the passages' pieces by randomised subspace iteration.
+    """Axes of the TF-IDF matrix of the passages' pieces by randomised subspace iteration, fewer than pieces.
 
     Every pass multiplies on the workers and sums the parts on the driver; the parts' size is the passages'
-    vocabulary times the pieces' number. The axes are orthonormal and sorted by singular value. There are as many as
-    pieces, so each piece lies wholly in the space and a window that equals it has cosine 1.
+    vocabulary times the rank. The axes are orthonormal and sorted by singular value.
     """
     hashed = passages.select("text").mapInArrow(lambda it: (pa.RecordBatch.from_arrays([pa.array(np.unique(w.hash).view(np.int64))], ["h"]) for b in it for w in words(b.column("text"))), "h long").distinct().toPandas()["h"]
     vocabulary = np.sort(hashed.to_numpy(np.int64).view(np.uint64))
-    rank = min(len(vocabulary), max(1, pieces_of(passages)))
+    rank = min(len(vocabulary), max(1, min(RANK, pieces_of(passages) // 2)))
     guess = np.random.default_rng(5).standard_normal((len(vocabulary), rank))
     singular = np.ones(rank)
     for _ in range(passes if len(vocabulary) else 0):
@@ -127,6 +131,116 @@ def latent_space(passages: DataFrame, idf: np.ndarray, passes: int = 3) -> Space
     return Space(vocabulary, guess[:, singular > 1e-9 * max(1e-9, singular.max(initial=0))].astype(np.float32))
 
 
+def hold_all(space: Space, texts: list[np.ndarray], idf: np.ndarray) -> None:
+    """Add what the axes leave of those pieces of which they hold less than HELD, as further axes; so each piece has a place."""
+    more: list[np.ndarray] = []
+    for own in texts:
+        for _, a, b in _pieces(np.array([0, len(own)])):
+            ids, back = np.unique(np.searchsorted(space.vocabulary, own[a:b]), return_inverse=True)
+            x = np.sqrt(np.bincount(back, idf[own[a:b] >> np.uint64(64 - DF_BITS)].astype(np.float64) ** 2))
+            x /= np.sqrt((x * x).sum())
+            held = np.concatenate([x @ space.axes[ids], [x @ m[ids] for m in more]])
+            if (held * held).sum() < HELD:
+                rest = np.zeros(len(space.vocabulary))
+                rest[ids] = x
+                for _ in range(2):  # twice, against rounding
+                    rest -= space.axes @ (space.axes.T @ rest)
+                    for m in more:
+                        rest -= m * (m @ rest)
+                more.append(rest / np.sqrt((rest * rest).sum()))
+    if more:
+        space.axes = np.hstack([space.axes, np.array(more, np.float32).T])
+
+
+def _windows(w, inside: np.ndarray, weight: np.ndarray, width: int, step: int, least: float) -> Iterator[tuple[np.ndarray, ...]]:
+    """Windows of every row whose weight lies on words `inside` to a part of `least` or more: row, start, end, full norm; the last one ends with the row."""
+    in_sum, all_sum = (np.concatenate([[0.0], np.cumsum(x)]) for x in (np.where(inside, weight, 0.0), weight))
+    made = np.maximum(0, -(-(w.counts - width) // step)) + (w.counts > 0)
+    row = np.repeat(np.arange(w.rows), made)
+    turn = np.arange(len(row)) - np.repeat(np.cumsum(made) - made, made)
+    start = np.maximum(w.offsets[row], np.minimum(w.offsets[row] + turn * step, w.offsets[row + 1] - width))
+    end = np.minimum(start + width, w.offsets[row + 1])
+    total = all_sum[end] - all_sum[start]
+    likely = np.flatnonzero(in_sum[end] - in_sum[start] >= least * np.maximum(total, 1e-12))
+    for part in np.array_split(likely, max(1, -(-len(likely) // 1024))):
+        if len(part):
+            yield row[part], start[part], end[part], np.sqrt(total[part])
+
+
+def _words_of(start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The places of all words of windows, and the window of each."""
+    size = end - start
+    window = np.repeat(np.arange(len(start)), size)
+    return np.arange(len(window)) - np.repeat(np.cumsum(size) - size, size) + np.repeat(start, size), window
+
+
+def _known(space: Space):
+    """A function that tells which words of an array of hashes the passages hold."""
+    bits = np.zeros(1 << 20, bool)
+    bits[space.vocabulary >> np.uint64(44)] = True
+
+    def look(h: np.ndarray) -> np.ndarray:
+        out = bits[h >> np.uint64(44)]
+        maybe = np.flatnonzero(out)
+        out[maybe] = space.vocabulary[np.minimum(np.searchsorted(space.vocabulary, h[maybe]), len(space.vocabulary) - 1)] == h[maybe]
+        return out
+
+    return look
+
+
+def _contexts(space: Space, idf: np.ndarray):
+    """For words that no passage holds: sums of the places of the windows that they stand in, by hash slot; one set of rows a task."""
+    known, squares, rank = _known(space), idf.astype(np.float64) ** 2, space.axes.shape[1]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[int, np.ndarray] = {}
+        for batch in batches:
+            for w in words(batch.column("text")):
+                if not len(w.hash):
+                    continue
+                inside, weight = known(w.hash), squares[w.hash >> np.uint64(64 - DF_BITS)]
+                for _, start, end, norm in _windows(w, inside, weight, WINDOW, WINDOW, CONTEXT):
+                    word, window = _words_of(start, end)
+                    own = inside[word]
+                    placed = _place(space, w.hash[word[own]], np.sqrt(weight[word[own]]), window[own], len(start)) / norm[:, None]
+                    slot = (w.hash[word[~own]] >> np.uint64(64 - FOLD_BITS)).astype(np.int64)
+                    pairs = np.unique(slot * len(start) + window[~own])  # a word counts once a window
+                    at, first = np.unique(pairs // len(start), return_index=True)
+                    for k, v in zip(at.tolist(), np.add.reduceat(placed[pairs % len(start)], first, axis=0) if len(pairs) else (), strict=True):
+                        sums[k] = sums[k] + v if k in sums else v
+        if sums:
+            yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int64()), pa.array([v.astype(np.float32).tobytes() for v in sums.values()], pa.binary())], ["slot", "part"])
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[int, np.ndarray] = {}
+        for batch in batches:
+            for k, raw in zip(batch.column("slot").to_pylist(), batch.column("part"), strict=True):
+                v = np.frombuffer(raw.as_buffer(), np.float32)
+                sums[k] = sums[k] + v if k in sums else v
+        if sums:
+            yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int64()), pa.array([v.astype(np.float16).tobytes() for v in sums.values()], pa.binary())], ["slot", "part"])
+
+    return run, add, rank
+
+
+def fold_in(space: Space, docs: DataFrame, idf: np.ndarray, rows: int) -> None:
+    """Give words that no passage holds a place: the mean of their contexts over all documents, where these resemble passages.
+
+    A word that only stands where a passage's words stand comes near that passage, as a synonym does; one that stands
+    anywhere has its sum divided by all the texts that hold it, and comes near the origin. One text alone tells nothing.
+    The table's size is fixed by the slots, whatever the number of documents.
+    """
+    run, add, rank = _contexts(space, idf)
+    parts = docs.select(F.lower("text").alias("text")).mapInArrow(run, "slot long, part binary").repartition(16, "slot").mapInArrow(add, "slot long, part binary").collect()
+    held = (rows + 1) / np.exp(idf.astype(np.float64) - 1) - 1  # texts by slot of the frequency table
+    texts = held.reshape(1 << FOLD_BITS, -1).max(1)  # FOLD_BITS leads DF_BITS: the most frequent of the words that share a slot
+    space.folded = np.zeros((1 << FOLD_BITS, rank), np.float16)
+    for r in parts:
+        n = texts[r.slot]
+        if n >= 1.5:
+            space.folded[r.slot] = np.frombuffer(r.part, np.float16).astype(np.float64) * ((n - 1) / n) / n
+
+
 @dataclass
 class Passages:
     """Passages of a block, and their pieces in the latent space."""
@@ -143,12 +257,16 @@ def _place(space: Space, hashes: np.ndarray, weight: np.ndarray, row: np.ndarray
     width = max(1, len(space.vocabulary))
     at = np.minimum(np.searchsorted(space.vocabulary, hashes), width - 1)
     hit = space.vocabulary[at] == hashes
-    pairs, back = np.unique(row[hit] * width + at[hit], return_inverse=True)
-    x = np.sqrt(np.bincount(back, weight[hit] ** 2, len(pairs))).astype(np.float32)
-    out, owner = np.zeros((rows, space.axes.shape[1]), np.float32), pairs // width
-    if len(pairs):
+    out = np.zeros((rows, space.axes.shape[1]), np.float32)
+    for some, table, place in ((hit, space.axes, at), (~hit, space.folded, (hashes >> np.uint64(64 - FOLD_BITS)).astype(np.int64))):
+        if table is None or not some.any():
+            continue
+        n = len(table)
+        pairs, back = np.unique(row[some] * n + place[some], return_inverse=True)
+        x = np.sqrt(np.bincount(back, weight[some] ** 2, len(pairs))).astype(np.float32)
+        owner = pairs // n
         first = np.flatnonzero(np.concatenate([[True], owner[1:] != owner[:-1]]))
-        out[owner[first]] = np.add.reduceat(space.axes[pairs % width] * x[:, None], first, axis=0)
+        out[owner[first]] += np.add.reduceat(table[pairs % n] * x[:, None], first, axis=0)
     return out
 
 
@@ -208,16 +326,16 @@ def _match(w_hash: np.ndarray, windows: list[tuple[int, int]], passages: Passage
 
 
 def _searcher(space: Space, idf: np.ndarray, passages: Passages):
-    known = np.zeros(1 << 20, bool)
-    known[space.vocabulary >> np.uint64(44)] = True
-    squares = idf.astype(np.float64) ** 2
-    # for each width of windows: step, the pieces that it looks for, their points, and which words they hold
+    known, squares = _known(space), idf.astype(np.float64) ** 2
+    near = np.zeros(1 << FOLD_BITS, bool) if space.folded is None else (space.folded.astype(np.float32) ** 2).sum(1) >= 0.01
+    # for each width of windows: step, the pieces that it looks for, their points over what the axes hold of them
     sizes, searches = np.array([len(x) for x in passages.words])[passages.owner], []
     for least, most, width, step in [(1, sizes.max(), WINDOW, STEP), *((n[0], m - 1, *n[1:]) for n, m in zip(NARROW, [*(x[0] for x in NARROW[1:]), SHORT], strict=True))]:
         some = np.flatnonzero((sizes >= least) & (sizes <= most))
         if len(some):
-            held = np.isin(space.vocabulary, np.concatenate([passages.words[i] for i in passages.owner[some]]))
-            searches.append((width, step, passages.owner[some], passages.points[some].astype(np.float32), held))
+            points = passages.points[some].astype(np.float32)
+            words_held = np.unique(np.concatenate([passages.words[i] for i in passages.owner[some]]))
+            searches.append((width, step, passages.owner[some], points / (points**2).sum(1, keepdims=True), _known(Space(words_held, space.axes))))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -226,42 +344,22 @@ def _searcher(space: Space, idf: np.ndarray, passages: Passages):
             for w in words(batch.column("text")):
                 if not len(w.hash):
                     continue
-                slot = w.hash >> np.uint64(64 - DF_BITS)
-                maybe = np.flatnonzero(known[w.hash >> np.uint64(44)])
-                at = np.minimum(np.searchsorted(space.vocabulary, w.hash[maybe]), len(space.vocabulary) - 1)
-                same = space.vocabulary[at] == w.hash[maybe]
-                maybe, at = maybe[same], at[same]
-                weight = squares[slot]
-                all_sum = np.concatenate([[0.0], np.cumsum(weight)])
+                weight = squares[w.hash >> np.uint64(64 - DF_BITS)]
+                mine, other = known(w.hash), near[w.hash >> np.uint64(64 - FOLD_BITS)]
+                maybe = np.flatnonzero(mine)
                 found: dict[tuple[int, int], list] = {}
                 for width, step, owner, points, held in searches:
-                    hit = maybe[held[at]]
-                    inside = np.zeros(len(weight))
-                    inside[hit] = weight[hit]
-                    in_sum = np.concatenate([[0.0], np.cumsum(inside)])
-                    # windows of every row; the last one ends with the row
-                    made = np.maximum(0, -(-(w.counts - width) // step)) + (w.counts > 0)
-                    row = np.repeat(np.arange(w.rows), made)
-                    turn = np.arange(len(row)) - np.repeat(np.cumsum(made) - made, made)
-                    start = np.maximum(w.offsets[row], np.minimum(w.offsets[row] + turn * step, w.offsets[row + 1] - width))
-                    end = np.minimum(start + width, w.offsets[row + 1])
-                    # the cosine is at most the root of this share, as only words of passages have a place in the space
-                    share = (in_sum[end] - in_sum[start]) / np.maximum(all_sum[end] - all_sum[start], 1e-12)
-                    likely = np.flatnonzero(share >= COSINE**2)
-                    for part in np.array_split(likely, max(1, -(-len(likely) // 1024))):
-                        if not len(part):
-                            continue
-                        size = end[part] - start[part]
-                        window = np.repeat(np.arange(len(part)), size)
-                        word = np.arange(len(window)) - np.repeat(np.cumsum(size) - size, size) + np.repeat(start[part], size)
-                        word, window = word[inside[word] > 0], window[inside[word] > 0]
-                        placed = _place(space, w.hash[word], np.sqrt(weight[word]), window, len(part))
-                        norm = np.sqrt(all_sum[end[part]] - all_sum[start[part]])
-                        cosine = placed @ points.T / norm[:, None]
+                    inside = ~mine & other
+                    inside[maybe] = held(w.hash[maybe])
+                    # what lies on words without a place adds nothing, so other windows can't reach the cosine
+                    for row, start, end, norm in _windows(w, inside, weight, width, step, COSINE**2):
+                        word, window = _words_of(start, end)
+                        word, window = word[inside[word]], window[inside[word]]
+                        cosine = _place(space, w.hash[word], np.sqrt(weight[word]), window, len(row)) @ points.T / norm[:, None]
                         for k, piece in zip(*np.nonzero(cosine >= COSINE), strict=True):
-                            own = found.setdefault((int(row[part[k]]), int(owner[piece])), [0.0, set()])
-                            own[0] = max(own[0], float(cosine[k, piece]))
-                            own[1].add((width, int(start[part[k]] - w.offsets[row[part[k]]])))
+                            own = found.setdefault((int(row[k]), int(owner[piece])), [0.0, set()])
+                            own[0] = max(own[0], min(1.0, float(cosine[k, piece])))
+                            own[1].add((width, int(start[k] - w.offsets[row[k]])))
                 for (r, item), (cosine, starts) in found.items():
                     common, answer = _match(w.hash[w.offsets[r] : w.offsets[r + 1]], starts, passages, item)
                     if common >= COMMON and answer >= ANSWER:
@@ -273,32 +371,40 @@ def _searcher(space: Space, idf: np.ndarray, passages: Passages):
     return run
 
 
-#: Pieces of passages that one search of the documents takes, on average; each has an axis. More are searched in further blocks.
+#: Pieces of passages that one search of the documents takes, on average. More are searched in further blocks.
 BLOCK = 256
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, answer: str | None = None) -> DataFrame:
+def contaminated(docs: DataFrame, benchmark: DataFrame, answer: str | None = None, fold: bool = True) -> DataFrame:
     """doc_id, item_id, cosine, common, answer: the documents that hold a passage, or a paraphrase of it.
 
-    Word frequencies are those of all docs. The passages, cut into pieces no longer than a window, span a latent space
-    (randomised SVD of their TF-IDF rows); every window of every document is compared with every piece there, and a
-    window whose weight mostly lies on words that no piece has is left out first, as its cosine can't suffice. Passages
+    Word frequencies are those of all docs. The passages, cut into pieces no longer than a window, span a latent space of
+    fewer axes than pieces (randomised SVD of their TF-IDF rows), in which words of other contexts get a place from all
+    documents (`fold`). Every window of every document is compared with every piece there: the measure is the cosine,
+    divided by the part of the piece that the axes hold, so a window that equals a piece has 1 whatever the rank. Windows
+    whose weight mostly lies on words without a place are left out first. Passages
     of fewer than SHORT words are also compared with windows not wider than they are, as the other words of a wide one
     would hide them. What a window finds counts for the whole passage. Candidates must then share
     a subsequence of COMMON of the passage's words and ANSWER of its answer: the words of column `answer`
     if one is named and filled, else the passage's rarest words. Null and empty texts hold nothing and are
-    nowhere found; equal rows give equal results, once for each (doc_id, item_id); case and ASCII signs don't matter; passages come in blocks of about BLOCK pieces.
+    nowhere found; a null doc_id or item_id takes no part; equal rows give equal results, once for each (doc_id, item_id);
+    case and ASCII signs don't matter; other columns neither; texts are read whole, an empty table finds nothing; passages
+    come in blocks of about BLOCK pieces.
     """
     spark = docs.sparkSession
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.lower("text").alias("text"), (F.lower(F.col(answer).cast("string")) if answer else F.lit(None).cast("string")).alias("answer")).where("text is not null and item_id is not null").distinct()
-    idf, out = inverse_frequencies(docs), None
+    (idf, rows), out = inverse_frequencies(docs), None
     blocks = max(1, -(-pieces_of(items) // BLOCK))
     for block in range(blocks):
         own = items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == block)
         space = latent_space(own, idf)
-        passages = prepare(own.orderBy("item_id").collect(), space, idf)
+        held = own.orderBy("item_id", "text", "answer").collect()
+        hold_all(space, [w.hash[a:b] for w in words(pa.array([r.text for r in held], pa.string())) for a, b in zip(w.offsets[:-1], w.offsets[1:], strict=True)], idf)
+        passages = prepare(held, space, idf)
         if not passages.ids:
             continue
+        if fold:
+            fold_in(space, docs, idf, rows)
         found = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.lower("text").alias("text")).mapInArrow(_searcher(space, idf, passages), "doc_id long, item_id long, cosine double, common double, answer double")
         out = found if out is None else out.unionByName(found)
     if out is None:
@@ -309,4 +415,4 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, answer: str | None = Non
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The rows of docs that hold no passage; rows of a null doc_id stay."""
     found = Scratch(docs.sparkSession, "decontam").keep(contaminated(docs, benchmark).select("doc_id").distinct(), "found")
-    return docs.join(found, "doc_id", "left_anti")
+    return docs.join(found, "doc_id", "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
