@@ -23,8 +23,8 @@ NARROW, SHORT = ((1, 1, 1), (2, 2, 1), (3, 3, 1), (6, 6, 1), (12, 12, 3)), 24
 COSINE, COMMON, ANSWER = 0.35, 0.60, 0.5
 #: Axes of a block's latent space: half as many as pieces, at most RANK, and one more for each piece of which they hold less than HELD.
 RANK, HELD = 128, 0.25
-#: Least part of a window's weight on words of passages for its other words to learn from it; slots of the table that holds those.
-CONTEXT, FOLD_BITS = 0.2, 16
+#: Least length of a window's place, of 1, for its other words to learn from it; least length of what a word learns; slots of the table.
+CONTEXT, LEARNED, FOLD_BITS = 0.3, 0.15, 16
 #: Words of a passage without a stated answer that stand for one: its rarest.
 ANSWER_WORDS = 8
 
@@ -203,6 +203,8 @@ def _contexts(space: Space, idf: np.ndarray):
                     word, window = _words_of(start, end)
                     own = inside[word]
                     placed = _place(space, w.hash[word[own]], np.sqrt(weight[word[own]]), window[own], len(start)) / norm[:, None]
+                    like = ((placed * placed).sum(1) >= CONTEXT**2)[window]  # most windows are like no passage
+                    own, word, window = own[like], word[like], window[like]
                     slot = (w.hash[word[~own]] >> np.uint64(64 - FOLD_BITS)).astype(np.int64)
                     pairs = np.unique(slot * len(start) + window[~own])  # a word counts once a window
                     at, first = np.unique(pairs // len(start), return_index=True)
@@ -238,7 +240,9 @@ def fold_in(space: Space, docs: DataFrame, idf: np.ndarray, rows: int) -> None:
     for r in parts:
         n = texts[r.slot]
         if n >= 1.5:
-            space.folded[r.slot] = np.frombuffer(r.part, np.float16).astype(np.float64) * ((n - 1) / n) / n
+            mean = np.frombuffer(r.part, np.float16).astype(np.float64) * ((n - 1) / n) / n
+            if (mean * mean).sum() >= LEARNED**2:
+                space.folded[r.slot] = mean
 
 
 @dataclass
@@ -327,7 +331,7 @@ def _match(w_hash: np.ndarray, windows: list[tuple[int, int]], passages: Passage
 
 def _searcher(space: Space, idf: np.ndarray, passages: Passages):
     known, squares = _known(space), idf.astype(np.float64) ** 2
-    near = np.zeros(1 << FOLD_BITS, bool) if space.folded is None else (space.folded.astype(np.float32) ** 2).sum(1) >= 0.01
+    near = np.zeros(1 << FOLD_BITS, bool) if space.folded is None else (space.folded != 0).any(1)
     # for each width of windows: step, the pieces that it looks for, their points over what the axes hold of them
     sizes, searches = np.array([len(x) for x in passages.words])[passages.owner], []
     for least, most, width, step in [(1, sizes.max(), WINDOW, STEP), *((n[0], m - 1, *n[1:]) for n, m in zip(NARROW, [*(x[0] for x in NARROW[1:]), SHORT], strict=True))]:
