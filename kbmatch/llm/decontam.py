@@ -25,6 +25,8 @@ COSINE, COMMON, ANSWER = 0.35, 0.60, 0.5
 RANK, HELD = 128, 0.25
 #: Least length of a window's place, of 1, for its other words to learn from it; least length of what a word learns; slots of the table.
 CONTEXT, LEARNED, FOLD_BITS = 0.3, 0.15, 16
+#: Tasks of a pass over a block's passages; each sends the vocabulary times the rank to the driver.
+PARTS = 8
 #: Words of a passage without a stated answer that stand for one: its rarest.
 ANSWER_WORDS = 8
 
@@ -123,7 +125,7 @@ def latent_space(passages: DataFrame, idf: np.ndarray, passes: int = 3) -> Space
     guess = np.random.default_rng(5).standard_normal((len(vocabulary), rank))
     singular = np.ones(rank)
     for _ in range(passes if len(vocabulary) else 0):
-        parts = passages.select("text").mapInArrow(_sketch(vocabulary, idf, guess), "part binary").collect()
+        parts = passages.select("text").coalesce(PARTS).mapInArrow(_sketch(vocabulary, idf, guess), "part binary").collect()
         total = sum(np.frombuffer(p.part).reshape(len(vocabulary), rank) for p in parts)
         guess, triangle = np.linalg.qr(total)
         left, singular, _ = np.linalg.svd(triangle)
@@ -152,19 +154,22 @@ def hold_all(space: Space, texts: list[np.ndarray], idf: np.ndarray) -> None:
         space.axes = np.hstack([space.axes, np.array(more, np.float32).T])
 
 
-def _windows(w, inside: np.ndarray, weight: np.ndarray, width: int, step: int, least: float) -> Iterator[tuple[np.ndarray, ...]]:
-    """Windows of every row whose weight lies on words `inside` to a part of `least` or more: row, start, end, full norm; the last one ends with the row."""
-    in_sum, all_sum = (np.concatenate([[0.0], np.cumsum(x)]) for x in (np.where(inside, weight, 0.0), weight))
+def _windows(w, gain: np.ndarray, weight: np.ndarray, width: int, step: int, least: float) -> Iterator[tuple[np.ndarray, ...]]:
+    """Windows of every row whose words' gains come to `least` times the window's norm or more: row, start, end, norm; the last one ends with the row.
+
+    `gain` is the most that a word can add, so a window that is left out can't reach `least`.
+    """
+    gain_sum, all_sum = (np.concatenate([[0.0], np.cumsum(x)]) for x in (gain, weight))
     made = np.maximum(0, -(-(w.counts - width) // step)) + (w.counts > 0)
     row = np.repeat(np.arange(w.rows), made)
     turn = np.arange(len(row)) - np.repeat(np.cumsum(made) - made, made)
     start = np.maximum(w.offsets[row], np.minimum(w.offsets[row] + turn * step, w.offsets[row + 1] - width))
     end = np.minimum(start + width, w.offsets[row + 1])
-    total = all_sum[end] - all_sum[start]
-    likely = np.flatnonzero(in_sum[end] - in_sum[start] >= least * np.maximum(total, 1e-12))
+    norm = np.sqrt(np.maximum(all_sum[end] - all_sum[start], 1e-12))
+    likely = np.flatnonzero(gain_sum[end] - gain_sum[start] >= (least - 1e-9) * norm)
     for part in np.array_split(likely, max(1, -(-len(likely) // 1024))):
         if len(part):
-            yield row[part], start[part], end[part], np.sqrt(total[part])
+            yield row[part], start[part], end[part], norm[part]
 
 
 def _words_of(start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -174,15 +179,17 @@ def _words_of(start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return np.arange(len(window)) - np.repeat(np.cumsum(size) - size, size) + np.repeat(start, size), window
 
 
-def _known(space: Space):
-    """A function that tells which words of an array of hashes the passages hold."""
+def _finder(space: Space):
+    """A function that gives the place in the vocabulary of each word of an array of hashes, -1 for others."""
     bits = np.zeros(1 << 20, bool)
     bits[space.vocabulary >> np.uint64(44)] = True
 
     def look(h: np.ndarray) -> np.ndarray:
-        out = bits[h >> np.uint64(44)]
-        maybe = np.flatnonzero(out)
-        out[maybe] = space.vocabulary[np.minimum(np.searchsorted(space.vocabulary, h[maybe]), len(space.vocabulary) - 1)] == h[maybe]
+        out = np.full(len(h), -1)
+        maybe = np.flatnonzero(bits[h >> np.uint64(44)])
+        at = np.minimum(np.searchsorted(space.vocabulary, h[maybe]), len(space.vocabulary) - 1)
+        same = space.vocabulary[at] == h[maybe]
+        out[maybe[same]] = at[same]
         return out
 
     return look
@@ -190,7 +197,8 @@ def _known(space: Space):
 
 def _contexts(space: Space, idf: np.ndarray):
     """For words that no passage holds: sums of the places of the windows that they stand in, by hash slot; one set of rows a task."""
-    known, squares, rank = _known(space), idf.astype(np.float64) ** 2, space.axes.shape[1]
+    find, rank = _finder(space), space.axes.shape[1]
+    length = np.append(np.sqrt((space.axes.astype(np.float64) ** 2).sum(1)), 0.0)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[int, np.ndarray] = {}
@@ -198,11 +206,12 @@ def _contexts(space: Space, idf: np.ndarray):
             for w in words(batch.column("text")):
                 if not len(w.hash):
                     continue
-                inside, weight = known(w.hash), squares[w.hash >> np.uint64(64 - DF_BITS)]
-                for _, start, end, norm in _windows(w, inside, weight, WINDOW, WINDOW, CONTEXT):
+                at, heavy = find(w.hash), idf[w.hash >> np.uint64(64 - DF_BITS)].astype(np.float64)
+                inside, weight = at >= 0, heavy**2
+                for _, start, end, norm in _windows(w, heavy * length[at], weight, WINDOW, WINDOW, CONTEXT):
                     word, window = _words_of(start, end)
                     own = inside[word]
-                    placed = _place(space, w.hash[word[own]], np.sqrt(weight[word[own]]), window[own], len(start)) / norm[:, None]
+                    placed = _place(space, w.hash[word[own]], heavy[word[own]], window[own], len(start)) / norm[:, None]
                     like = ((placed * placed).sum(1) >= CONTEXT**2)[window]  # most windows are like no passage
                     own, word, window = own[like], word[like], window[like]
                     slot = (w.hash[word[~own]] >> np.uint64(64 - FOLD_BITS)).astype(np.int64)
@@ -330,16 +339,19 @@ def _match(w_hash: np.ndarray, windows: list[tuple[int, int]], passages: Passage
 
 
 def _searcher(space: Space, idf: np.ndarray, passages: Passages):
-    known, squares = _known(space), idf.astype(np.float64) ** 2
-    near = np.zeros(1 << FOLD_BITS, bool) if space.folded is None else (space.folded != 0).any(1)
-    # for each width of windows: step, the pieces that it looks for, their points over what the axes hold of them
+    find, folded = _finder(space), np.zeros((1 << FOLD_BITS, 1)) if space.folded is None else space.folded
+    filled = np.flatnonzero((folded != 0).any(1))
+    # for each width of windows: step, the pieces that it looks for, their points over what the axes hold of them, and the most that a word can add
     sizes, searches = np.array([len(x) for x in passages.words])[passages.owner], []
     for least, most, width, step in [(1, sizes.max(), WINDOW, STEP), *((n[0], m - 1, *n[1:]) for n, m in zip(NARROW, [*(x[0] for x in NARROW[1:]), SHORT], strict=True))]:
         some = np.flatnonzero((sizes >= least) & (sizes <= most))
         if len(some):
             points = passages.points[some].astype(np.float32)
-            words_held = np.unique(np.concatenate([passages.words[i] for i in passages.owner[some]]))
-            searches.append((width, step, passages.owner[some], points / (points**2).sum(1, keepdims=True), _known(Space(words_held, space.axes))))
+            points /= (points**2).sum(1, keepdims=True)
+            gain, other = np.append(np.maximum(space.axes @ points.T, 0).max(1), 0.0), np.zeros(1 << FOLD_BITS)
+            if len(filled):
+                other[filled] = np.maximum(folded[filled].astype(np.float32) @ points.T, 0).max(1)
+            searches.append((width, step, passages.owner[some], points, gain, other))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -348,18 +360,16 @@ def _searcher(space: Space, idf: np.ndarray, passages: Passages):
             for w in words(batch.column("text")):
                 if not len(w.hash):
                     continue
-                weight = squares[w.hash >> np.uint64(64 - DF_BITS)]
-                mine, other = known(w.hash), near[w.hash >> np.uint64(64 - FOLD_BITS)]
-                maybe = np.flatnonzero(mine)
+                heavy = idf[w.hash >> np.uint64(64 - DF_BITS)].astype(np.float64)
+                weight, at, slot = heavy**2, find(w.hash), (w.hash >> np.uint64(64 - FOLD_BITS)).astype(np.int64)
                 found: dict[tuple[int, int], list] = {}
-                for width, step, owner, points, held in searches:
-                    inside = ~mine & other
-                    inside[maybe] = held(w.hash[maybe])
-                    # what lies on words without a place adds nothing, so other windows can't reach the cosine
-                    for row, start, end, norm in _windows(w, inside, weight, width, step, COSINE**2):
+                for width, step, owner, points, gain, other in searches:
+                    adds = heavy * np.where(at >= 0, gain[at], other[slot])
+                    for row, start, end, norm in _windows(w, adds, weight, width, step, COSINE):
                         word, window = _words_of(start, end)
-                        word, window = word[inside[word]], window[inside[word]]
-                        cosine = _place(space, w.hash[word], np.sqrt(weight[word]), window, len(row)) @ points.T / norm[:, None]
+                        some = (at[word] >= 0) | (other[slot[word]] > 0)
+                        word, window = word[some], window[some]
+                        cosine = _place(space, w.hash[word], heavy[word], window, len(row)) @ points.T / norm[:, None]
                         for k, piece in zip(*np.nonzero(cosine >= COSINE), strict=True):
                             own = found.setdefault((int(row[k]), int(owner[piece])), [0.0, set()])
                             own[0] = max(own[0], min(1.0, float(cosine[k, piece])))
@@ -386,7 +396,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, answer: str | None = Non
     fewer axes than pieces (randomised SVD of their TF-IDF rows), in which words of other contexts get a place from all
     documents (`fold`). Every window of every document is compared with every piece there: the measure is the cosine,
     divided by the part of the piece that the axes hold, so a window that equals a piece has 1 whatever the rank. Windows
-    whose weight mostly lies on words without a place are left out first. Passages
+    whose words can't come to that measure with any piece are left out first. Passages
     of fewer than SHORT words are also compared with windows not wider than they are, as the other words of a wide one
     would hide them. What a window finds counts for the whole passage. Candidates must then share
     a subsequence of COMMON of the passage's words and ANSWER of its answer: the words of column `answer`

@@ -363,7 +363,7 @@ def test_decontamination_of_short_and_long_passages(spark):
 def test_decontamination_of_a_paraphrase(spark):
     """A copy whose rare words are others, which documents use in the same contexts: found in the latent space, out of reach of the plain cosine."""
     r = random.Random(21)
-    often, topics = [f"often{i}" for i in range(30)], [([f"north{t}x{i}" for i in range(16)], [f"south{t}x{i}" for i in range(16)]) for t in range(6)]
+    often, topics = [f"often{i}" for i in range(30)], [([f"north{t}x{i}" for i in range(16)], [f"south{t}x{i}" for i in range(16)]) for t in range(24)]
     passages, rows = [], []
     for t, (mine, theirs) in enumerate(topics):
         body = r.sample(often, 24) + mine
@@ -371,23 +371,23 @@ def test_decontamination_of_a_paraphrase(spark):
         passages.append(body)
         swap = dict(zip(mine[1:], theirs[1:]))
         rows.append((t, " ".join(swap.get(w, w) for w in body)))
-        rows += [(1000 * (t + 1) + i, " ".join(r.sample(mine + theirs, 22) + r.sample(often, 14))) for i in range(40)]
+        rows += [(1000 * (t + 1) + i, " ".join(r.sample(mine + theirs, 22) + r.sample(often, 14))) for i in range(25)]
     rows += [(9000 + i, " ".join(r.sample(often, 20)) + " " + prose(70_000 + i, 30)) for i in range(60)]
     docs = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in rows], DOCS).withColumns({"item_id": F.lit("clash"), "cosine": F.lit("clash")})
     items = spark.createDataFrame([(t, " ".join(b), topics[t][0][0]) for t, b in enumerate(passages)], "item_id long, text string, reply string")
     found = {(x.doc_id, x.item_id) for x in decontam.contaminated(docs, items, "reply").collect()}
-    assert found == {(t, t) for t in range(6)}
+    assert found == {(t, t) for t in range(24)}, found
     idf, n = decontam.inverse_frequencies(docs)
     space = decontam.latent_space(items, idf)
-    assert n == len(rows) and space.axes.shape[1] < 6
+    assert n == len(rows) and space.axes.shape[1] < 24
 
     def plain(a, b):
         held = [{w: idf[decontam.words(pa.array([w])).__next__().hash[0] >> np.uint64(64 - decontam.DF_BITS)] for w in x.split()} for x in (a, b)]
         return sum(held[0][w] ** 2 for w in set(held[0]) & set(held[1])) / math.sqrt(sum(v * v for v in held[0].values()) * sum(v * v for v in held[1].values()))
 
-    assert all(plain(" ".join(b), text) < decontam.COSINE for b, (_, text) in zip(passages, [x for x in rows if x[0] < 6]))
+    assert all(plain(" ".join(b), text) < decontam.COSINE for b, (_, text) in zip(passages, [x for x in rows if x[0] < 24]))
     alone = {(x.doc_id, x.item_id) for x in decontam.contaminated(docs, items, "reply", fold=False).collect()}
-    assert len(alone) < 6  # without the documents' contexts some are lost
+    assert len(alone) < 12  # without the documents' contexts some are lost
 
 
 def test_latent_axes_are_singular_vectors(spark):
