@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import math
-from collections.abc import Callable, Iterator
+from collections.abc import Callable
 
 import numpy as np
 import pandas as pd
@@ -72,16 +72,16 @@ class SgdClassifier:
         return int(self.margin(idx) >= 0)
 
 
-def predict(df: DataFrame, model: SgdClassifier) -> DataFrame:
-    """Adds `predicted`; the model's weights go to the workers as one map, whose size is bounded by the hash slots."""
-    weights, bias = dict(model.weights), model.bias
+def predict(df: DataFrame, model: SgdClassifier, key: str = "doc_id") -> DataFrame:
+    """Adds `margin` and `predicted` to rows with `idx`, one row a key: a join of hash slots with the model's weights and a sum.
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for b in batches:
-            b["predicted"] = [int(bias + sum(weights.get(int(i), 0.0) for i in idx) >= 0) for idx in b["idx"]]
-            yield b
-
-    return df.mapInPandas(run, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields) + ", predicted int")
+    The weights are a table of at most 2^BITS rows, so it may be broadcast.
+    """
+    spark = df.sparkSession
+    weights = spark.createDataFrame([(int(i), float(w)) for i, w in model.weights.items()], "slot int, w double")
+    words = df.select(key, F.explode("idx").alias("slot")).join(F.broadcast(weights), "slot").groupBy(key).agg(F.sum("w").alias("_sum"))
+    margin = F.coalesce("_sum", F.lit(0.0)) + F.lit(float(model.bias))
+    return df.join(words, key, "left").withColumn("margin", margin).withColumn("predicted", (F.col("margin") >= 0).cast("int")).drop("_sum")
 
 
 def cross_validate(df: DataFrame, k: int = 10, grid: list[tuple[float, float, float]] | None = None) -> DataFrame:

@@ -48,15 +48,15 @@ END"""
 _TITLE = """CASE WHEN slot = 7 THEN CASE variant WHEN 0 THEN 'How to view ' WHEN 1 THEN 'Introduction to ' ELSE 'Where to find ' END || spelled
  ELSE CASE variant WHEN 0 THEN 'Fix: failure caused by ' WHEN 1 THEN 'Error and workaround for ' ELSE 'Crash or hang related to ' END || base END"""
 
-#: Articles: a filler from an English document, the sentence, and a second filler; every fifth names another number.
+#: Articles: the begin of an English document, the sentence, and the rest of the document; every fifth names another number.
 ARTICLES = f"""
 SELECT r.article_id, 'kb' AS source, CASE WHEN r.article_id % 20 < 14 THEN 'text' WHEN r.article_id % 20 < 18 THEN 'html' WHEN r.article_id % 20 < 19 THEN 'csv' ELSE 'xml' END AS format,
   {_TITLE} AS title,
-  substr(coalesce(f.text, ''), 1, 300) || '. ' || {_SENTENCE} || ' ' || CASE WHEN r.article_id % 5 = 0 THEN 'Ticket 4711 was closed. ' ELSE '' END || substr(coalesce(f.text, ''), 301, 300) AS body,
+  substr(coalesce(f.text, ''), 1, 300) || '. ' || {_SENTENCE} || ' ' || CASE WHEN r.article_id % 5 = 0 THEN 'Ticket 4711 was closed. ' ELSE '' END || substr(coalesce(f.text, ''), 301) AS body,
   r.kind, r.query_class
-FROM ({RULES}) r
-LEFT JOIN (SELECT text, row_number() OVER (ORDER BY doc_id) - 1 AS nth, count(*) OVER () AS n FROM {{documents}} WHERE lang = 'en') f
-  ON f.nth = r.article_id % f.n
+FROM (SELECT *, article_id % (SELECT nullif(count(*), 0) FROM {{documents}} WHERE lang = 'en') AS pick FROM ({RULES}) q) r
+LEFT JOIN (SELECT doc_id, row_number() OVER (ORDER BY doc_id) - 1 AS nth FROM {{documents}} WHERE lang = 'en') i ON i.nth = r.pick
+LEFT JOIN (SELECT doc_id, text FROM {{documents}}) f ON f.doc_id = i.doc_id
 """
 
 #: Settings of snapshots (orders) on machines (suppliers); names of boolean rules get a row of their own too.

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import scores, values
 from ..functions import tokens as T
-from ..functions.lexicon import GENERAL_SYNONYMS, STOP_WORDS
+from ..functions.lexicon import STOP_WORDS
 from ..functions.tokens import TOKEN
 from ..operators import baselines, entities, filters, learn, match, metrics, rank
 from ..operators import query as Q
@@ -42,15 +45,7 @@ def _names(spark, d):
     return Q.name_queries(fx.settings(spark, d)).withColumnRenamed("param", "query")
 
 
-def synonyms(spark, articles):
-    """Corpus abbreviations and the general list, as one table (term, synonym, origin)."""
-    general = spark.createDataFrame([(a, b, "general") for x, y in GENERAL_SYNONYMS for a, b in ((x, y), (y, x))], "term string, synonym string, origin string")
-    return entities.mine_abbreviations(articles, "body").unionByName(general)
-
-
-def edges(articles):
-    n = articles.agg(F.count(F.lit(1)).alias("n_docs"))
-    return entities.ne_graph(entities.ridf(entities.mine_phrases(articles, "article_id", "body", 3, 4, 3), n, 0.5))
+synonyms = engine.synonyms
 
 
 # --- parsing and tokens ----------------------------------------------------------------------------------------
@@ -360,6 +355,24 @@ def m29_score_proximity(spark, d):
     return match.proximity_match(_names(spark, d), build_index(_articles(spark, d), PLAIN)).select(F.col("query").alias("param"), "article_id", F.round("score", 6).alias("score"))
 
 
+def written(frame):
+    """The frame as a table in the shared folder, for plans that read it several times."""
+    path = f"{scratch_folder(frame.sparkSession, 'rows')}/t"
+    frame.write.parquet(path)
+    return frame.sparkSession.read.schema(frame.schema).parquet(path)
+
+
+def expert_labels(spark, d, n: int = 320):
+    """(article_id, label) of n articles that an expert has tagged, chosen by hash."""
+    tagged = _articles(spark, d).select("article_id", (F.col("kind") == "P").cast("int").alias("label"))
+    return tagged.orderBy(F.md5(F.concat(F.col("article_id").cast("string"), F.lit("tag"))), "article_id").limit(n)
+
+
+def predicted_kinds(spark, d):
+    """The class of every article, learned from the titles of the tagged ones."""
+    return engine.learned_kinds(_articles(spark, d), expert_labels(spark, d))
+
+
 def _hits(spark, d):
     """Hits of both matchers on all distinct pairs."""
     return engine.pair_scores(fx.settings(spark, d).select("param", "value_raw").distinct(), _articles(spark, d))
@@ -378,17 +391,23 @@ def m31_m33_snapshot_topk(spark, d):
 
 @query()
 def m32_policies(spark, d):
-    """The order by popularity: how often an article fires."""
-    scored = rank.aggregate_matchers(_hits(spark, d))
-    popularity = scored.groupBy("article_id").agg(F.count(F.lit(1)).alias("popularity"))
-    return rank.rank(scored, ["param", "value_raw"], 1, "popularity", popularity).select("param", "value_raw", "article_id")
+    """The best article of each pair by score, by popularity (how often an article fires), by an expert's guideline and by customers' votes."""
+    scored = written(rank.aggregate_matchers(_hits(spark, d)))
+    part = table(spark, d, "part")
+    extra = {
+        "popularity": scored.groupBy("article_id").agg(F.count(F.lit(1)).alias("popularity")),
+        "guideline": part.select(F.col("p_partkey").alias("article_id"), F.floor("p_retailprice").alias("guideline")),  # dearer parts first
+        "feedback": part.select(F.col("p_partkey").alias("article_id"), (F.col("p_partkey") * 7 % 11 - 5).alias("feedback")),  # votes for less votes against
+    }
+    ways = [rank.rank(scored, ["param", "value_raw"], 1, p, extra.get(p)).select(F.lit(p).alias("policy"), "param", "value_raw", "article_id") for p in ("score", *extra)]
+    return reduce(DataFrame.unionByName, ways)
 
 
 @query()
 def m34_relevant(spark, d):
-    a = _articles(spark, d)
-    kinds = a.select("article_id", (F.col("kind") == "P").cast("int").alias("label"))
-    return engine.diagnose(fx.settings(spark, d), a, 3, kinds=kinds)
+    """The ranking of all pairs, filtered by the classes that a classifier of titles predicts."""
+    scored = rank.aggregate_matchers(_hits(spark, d))
+    return rank.top_k(rank.filter_relevant(scored, predicted_kinds(spark, d)), 3, ["param", "value_raw"])
 
 
 @query()
@@ -413,8 +432,8 @@ def m36_title_features(spark, d):
 
 @query()
 def m36b_section_features(spark, d):
-    """Titles with words of the body: more features, no better F in the reference."""
-    rows = _articles(spark, d).select(F.col("article_id").alias("doc_id"), (F.col("kind") == "P").cast("int").alias("label"), "title", F.substring("body", 1, 200).alias("problem"))
+    """Titles with all words of the body: more features, no better F in the reference."""
+    rows = _articles(spark, d).select(F.col("article_id").alias("doc_id"), (F.col("kind") == "P").cast("int").alias("label"), "title", F.col("body").alias("problem"))
     wide = metrics.fold_mean(learn.cross_validate(learn.stratified_folds(learn.title_features(rows, extra=("problem",))))).withColumn("features", F.lit("title+problem"))
     return wide.unionByName(metrics.fold_mean(learn.cross_validate(learn.stratified_folds(learn.title_features(rows)))).withColumn("features", F.lit("title")))
 
@@ -449,7 +468,8 @@ def m40_folds(spark, d):
 
 @query()
 def m43_diagnose(spark, d):
-    return engine.diagnose(fx.settings(spark, d), _articles(spark, d), 3)
+    """Every filter, both matchers, the learned classes, the three best of each snapshot."""
+    return engine.diagnose(fx.settings(spark, d), _articles(spark, d), 3, kinds=predicted_kinds(spark, d))
 
 
 # --- baselines -------------------------------------------------------------------------------------------------
@@ -493,7 +513,7 @@ def b06_enumerate_values(spark, d):
 @query()
 def b09_without_camel(spark, d):
     """Hits of the engine without F1."""
-    options = engine.Options(pipeline=Pipeline().without("F1"))
+    options = engine.Options(pipeline=engine.Options().pipeline.without("F1"))
     return engine.pair_scores(fx.settings(spark, d), _articles(spark, d), options).groupBy("matcher").agg(F.count(F.lit(1)).alias("hits"))
 
 
@@ -504,7 +524,7 @@ def b10_exact_only(spark, d):
 
 @query()
 def b11_other_learners(spark, d):
-    return metrics.fold_mean(baselines.ml_learners(labelled_titles(spark, d).where("title <> ''").cache(), 2), ("learner",))
+    return metrics.fold_mean(baselines.ml_learners(written(labelled_titles(spark, d).where("title <> ''")), 2), ("learner",))
 
 
 @query()
