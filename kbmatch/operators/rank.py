@@ -35,10 +35,10 @@ def rank(hits: DataFrame, by: list[str], k: int = 3, policy: str = "score", extr
     Policies other than score order by a column of `extra` (article_id, popularity | guideline | feedback) first.
     """
     if policy == "score":
-        order = [F.desc("score"), F.asc("article_id")]
+        order = [F.desc(F.round("score", 9)), F.asc("article_id")]  # sums in another order differ after that
     else:
         hits = hits.join(extra.select("article_id", F.col(policy)), "article_id", "left")
-        order = [F.desc_nulls_last(policy), F.desc("score"), F.asc("article_id")]
+        order = [F.desc_nulls_last(policy), F.desc(F.round("score", 9)), F.asc("article_id")]
     return hits.withColumn("rank", F.row_number().over(Window.partitionBy(*by).orderBy(*order))).where(F.col("rank") <= k)
 
 

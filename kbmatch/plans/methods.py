@@ -17,7 +17,7 @@ from ..operators.filters import Pipeline
 from ..operators.index import build_index, compact, forward_stream, read_segments, write_segment
 from ..sources import articles as sources
 from ..sources.sinks import scratch_folder
-from . import engine
+from . import engine, oracle
 from . import fixtures as fx
 from .registry import both, duck_tokens, query, table
 
@@ -211,7 +211,7 @@ def m11_forward(spark, d):
     return forward_stream(_articles(spark, d)).select("article_id", F.size("words").alias("words"), F.get("words", 0).alias("first"))
 
 
-@query()
+@query(oracle.steps(oracle.WINDOWS, oracle.CONSTRAINTS) + "SELECT param AS query, article_id, o.op AS op, o.value AS value FROM (SELECT param, article_id, unnest(ops) AS o FROM compared WHERE m = n) u")
 def m12_constraints(spark, d):
     """Comparisons found in the articles for each name."""
     a = _articles(spark, d)
@@ -267,7 +267,12 @@ def m17_exact(spark, d):
     return _exact(spark, d, mode="strict")
 
 
-@query()
+#: DuckDB: tokens where a joined name is followed by its parts, each at a place of its own.
+_SEQUENTIAL = f"""(SELECT article_id, pos, lower(raw) AS term FROM (SELECT article_id, unnest(range(1, len(s) + 1)) AS pos, unnest(s) AS raw FROM (
+  SELECT article_id, flatten(list_transform(regexp_extract_all(body, '{TOKEN}'), lambda raw: CASE WHEN len({_PARTS.format(t='raw')}) > 1 THEN list_prepend(raw, {_PARTS.format(t='raw')}) ELSE [raw] END)) AS s FROM ({fx.ARTICLES}) a)))"""
+
+
+@query(f"SELECT param, article_id, count(*) AS starts FROM (SELECT q.param, t.article_id, t.pos - q.rank AS start, q.n FROM {_NAMES} q JOIN {_SEQUENTIAL} t ON t.term = q.term WHERE t.term NOT IN ('{_STOP}') GROUP BY ALL HAVING count(*) = q.n) x GROUP BY ALL")
 def m17b_phrase(spark, d):
     names = _names(spark, d)
     return match.phrase_match(names, build_index(_articles(spark, d), Pipeline(("F1", "F3", "F4"), camel_positions="sequential"))).select(F.col("query").alias("param"), "article_id", "starts")
@@ -306,11 +311,11 @@ def m18b_suggest_distance(spark, d):
     return entities.suggest_distance(entities.collocation_profile(PLAIN.apply(_articles(spark, d)), _edge_rows(spark, d)))
 
 
-@query()
+@query(oracle.steps(oracle.WINDOWS) + "SELECT param, article_id, lo, hi, span FROM spans WHERE m = n")
 def m19_read_back(spark, d):
     a = _articles(spark, d)
     hits = match.proximity_match(_names(spark, d), build_index(a, PLAIN)).where("m = n")
-    return match.span_text(hits, forward_stream(a)).select(F.col("query").alias("param"), "article_id", "lo", "hi", "span")
+    return match.span_text(hits, forward_stream(a)).select(F.col("query").alias("param"), "article_id", F.col("lo").cast("long").alias("lo"), F.col("hi").cast("long").alias("hi"), "span")
 
 
 @query("SELECT p_partkey, CASE p_partkey % 3 WHEN 0 THEN '<' WHEN 1 THEN '>=' ELSE '<=' END AS op, CAST(p_size AS VARCHAR) AS value FROM part")
@@ -332,7 +337,7 @@ def m22_truth(spark, d):
     return table(spark, d, "part").select("p_partkey", *[values.eval_comparison(F.lit(op), left, right).alias(n) for op, n in (("<", "lt"), (">=", "ge"), ("=", "eq"), ("!=", "ne"))])
 
 
-@query()
+@query(oracle.steps(oracle.WINDOWS, oracle.CONSTRAINTS, oracle.PAIRS) + "SELECT DISTINCT f.param, f.value_raw, f.article_id FROM fired f JOIN best b ON b.param = f.param AND b.article_id = f.article_id WHERE b.m = b.n")
 def m23_constraint_match(spark, d):
     a, s = _articles(spark, d), fx.settings(spark, d)
     constraints = match.extract_constraints(match.proximity_match(_names(spark, d), build_index(a, PLAIN)).where("m = n"), forward_stream(a))
@@ -350,7 +355,7 @@ def m28_fuzz_proximity(spark, d):
     return table(spark, d, "part").select("p_partkey", d2.alias("d2"), F.round(scores.fuzz_proximity(F.lit(0), d2), 6).alias("f"), F.round(scores.fuzz_proximity(F.lit(0), d2, True), 6).alias("laplace"))
 
 
-@query()
+@query(oracle.steps(oracle.WINDOWS) + "SELECT param, article_id, round(m / n / greatest(1, d1 + d2) * si / sqrt(si2) * avg_len / length, 6) AS score FROM best")
 def m29_score_proximity(spark, d):
     return match.proximity_match(_names(spark, d), build_index(_articles(spark, d), PLAIN)).select(F.col("query").alias("param"), "article_id", F.round("score", 6).alias("score"))
 
@@ -374,22 +379,35 @@ def predicted_kinds(spark, d):
 
 
 def _hits(spark, d):
-    """Hits of both matchers on all distinct pairs."""
-    return engine.pair_scores(fx.settings(spark, d).select("param", "value_raw").distinct(), _articles(spark, d))
+    """Hits of both matchers on all distinct pairs, with filters F1 to F4: what DuckDB can follow."""
+    return engine.pair_scores(fx.settings(spark, d).select("param", "value_raw").distinct(), _articles(spark, d), engine.Options(pipeline=Pipeline()))
 
 
-@query()
+@query(oracle.MATCHED + "SELECT param, value_raw, article_id, round(score, 6) AS score FROM scored")
 def m16_m30_aggregate(spark, d):
-    return rank.aggregate_matchers(_hits(spark, d))
+    return rank.aggregate_matchers(_hits(spark, d)).withColumn("score", F.round("score", 6))
 
 
-@query()
+_OF_SNAPSHOT = "(SELECT snapshot_id, article_id, sum(score) AS score FROM (SELECT DISTINCT snapshot_id, param, value_raw FROM settings) s JOIN scored c USING (param, value_raw) GROUP BY ALL)"
+
+
+@query(oracle.MATCHED + f"SELECT snapshot_id, article_id, round(score, 6) AS score, rank FROM {oracle.top(_OF_SNAPSHOT, 'snapshot_id', 3)} t")
 def m31_m33_snapshot_topk(spark, d):
     scored = rank.aggregate_matchers(_hits(spark, d))
-    return rank.top_k(rank.aggregate_snapshot(fx.settings(spark, d), scored), 3, ["snapshot_id"])
+    return rank.top_k(rank.aggregate_snapshot(fx.settings(spark, d), scored), 3, ["snapshot_id"]).withColumn("score", F.round("score", 6))
 
 
-@query()
+_BY = "(SELECT '{p}' AS policy, param, value_raw, article_id FROM (SELECT *, row_number() OVER (PARTITION BY param, value_raw ORDER BY {o}round(score, 9) DESC, article_id) AS rn FROM scored {j}) y WHERE rn = 1)"
+_POLICIES = " UNION ALL ".join(
+    "SELECT * FROM " + _BY.format(p=p, o=o, j=j) for p, o, j in (
+        ("score", "", ""), ("popularity", "popularity DESC, ", "JOIN (SELECT article_id, count(*) AS popularity FROM scored GROUP BY article_id) x USING (article_id)"),
+        ("guideline", "guideline DESC, ", "JOIN (SELECT p_partkey AS article_id, floor(p_retailprice) AS guideline FROM part) x USING (article_id)"),
+        ("feedback", "feedback DESC, ", "JOIN (SELECT p_partkey AS article_id, p_partkey * 7 % 11 - 5 AS feedback FROM part) x USING (article_id)"),
+    )
+)
+
+
+@query(oracle.MATCHED + _POLICIES)
 def m32_policies(spark, d):
     """The best article of each pair by score, by popularity (how often an article fires), by an expert's guideline and by customers' votes."""
     scored = written(rank.aggregate_matchers(_hits(spark, d)))
@@ -410,9 +428,14 @@ def m34_relevant(spark, d):
     return rank.top_k(rank.filter_relevant(scored, predicted_kinds(spark, d)), 3, ["param", "value_raw"])
 
 
-@query()
+_GRID = [(1.0, 0.25), (1.0, 1.0), (0.0, 1.0), (1.0, 0.0)]
+_SWEPT = "(SELECT a AS w_exact, b AS w_proximity, param, value_raw, article_id, sum(score * CASE matcher WHEN 'exact' THEN a ELSE b END) AS score FROM hits, (VALUES " + ", ".join(f"({a}::DOUBLE, {b}::DOUBLE)" for a, b in _GRID) + ") g(a, b) GROUP BY ALL HAVING sum(score * CASE matcher WHEN 'exact' THEN a ELSE b END) > 0)"
+
+
+@query(oracle.MATCHED + f"SELECT w_exact, w_proximity, param, value_raw, article_id FROM {oracle.top(_SWEPT, 'w_exact, w_proximity, param, value_raw', 1)} t")
 def m35_sweep(spark, d):
-    return rank.sweep_weights(_hits(spark, d), [(1.0, 0.25), (1.0, 1.0), (0.0, 1.0), (1.0, 0.0)], 1).groupBy("w_exact", "w_proximity").agg(F.count(F.lit(1)).alias("ranked"))
+    """The first article of every pair under each pair of weights."""
+    return rank.sweep_weights(_hits(spark, d), _GRID, 1).select("w_exact", "w_proximity", "param", "value_raw", "article_id")
 
 
 # --- learning --------------------------------------------------------------------------------------------------
@@ -425,9 +448,9 @@ def labelled_titles(spark, d, task: str = "quality"):
     return learn.stratified_folds(learn.title_features(rows))
 
 
-@query()
+@query(f"SELECT doc_id, label, len(list_filter(regexp_extract_all(lower(coalesce(trim(regexp_extract(text, '([^\\n]+)', 1)), '')), '{TOKEN}'), lambda w: w NOT IN ('{_STOP}')))::INT AS words FROM documents JOIN (SELECT doc_id, quality AS label FROM labels) l USING (doc_id)".replace("\\\\n", "\\n"))
 def m36_title_features(spark, d):
-    return labelled_titles(spark, d).select("doc_id", F.size("idx").alias("words"))
+    return labelled_titles(spark, d).select("doc_id", "label", F.size("idx").alias("words"))
 
 
 @query()
