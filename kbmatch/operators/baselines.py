@@ -49,18 +49,24 @@ def enumerate_values(rules: DataFrame, low: int, high: int) -> DataFrame:
 
 
 def ml_learners(df: DataFrame, k: int = 3) -> DataFrame:
-    """Mean F over folds of Spark ML's learners on hashed titles; df has (label, title, fold)."""
+    """Counts by fold of Spark ML's learners on hashed titles; df has (label, title, fold). Folds are fitted a few at a time."""
+    from concurrent.futures import ThreadPoolExecutor
+
     from pyspark.ml import Pipeline
-    from pyspark.ml.classification import DecisionTreeClassifier, LinearSVC, LogisticRegression, NaiveBayes
+    from pyspark.ml.classification import DecisionTreeClassifier, GBTClassifier, LinearSVC, LogisticRegression, NaiveBayes, RandomForestClassifier
     from pyspark.ml.feature import HashingTF, StopWordsRemover, Tokenizer
 
-    learners = {"logistic": LogisticRegression(maxIter=15), "bayes": NaiveBayes(), "svc": LinearSVC(maxIter=15), "tree": DecisionTreeClassifier(maxDepth=4)}
+    learners = {"logistic": LogisticRegression(maxIter=15), "bayes": NaiveBayes(), "svc": LinearSVC(maxIter=15), "tree": DecisionTreeClassifier(maxDepth=4), "forest": RandomForestClassifier(numTrees=10, maxDepth=4, seed=1), "boosted trees": GBTClassifier(maxIter=4, maxDepth=3, seed=1)}
     front = [Tokenizer(inputCol="title", outputCol="w"), StopWordsRemover(inputCol="w", outputCol="v"), HashingTF(inputCol="v", outputCol="features", numFeatures=512)]
-    out = None
-    for name, learner in learners.items():
-        for fold in range(k):
-            train, test = df.where(F.col("fold") % k != fold), df.where(F.col("fold") % k == fold)
-            got = Pipeline(stages=[*front, learner]).fit(train).transform(test)
-            count = got.agg(F.lit(name).alias("learner"), F.lit(fold).alias("fold"), F.count_if((F.col("prediction") == 1) & (F.col("label") == 1)).alias("tp"), F.count_if((F.col("prediction") == 1) & (F.col("label") == 0)).alias("fp"), F.count_if((F.col("prediction") == 0) & (F.col("label") == 1)).alias("fn"))
-            out = count if out is None else out.unionByName(count)
-    return out
+
+    def one(task: tuple[str, int]) -> tuple:
+        name, fold = task
+        train, test = df.where(F.col("fold") % k != fold), df.where(F.col("fold") % k == fold)
+        got = Pipeline(stages=[*front, learners[name].copy()]).fit(train).transform(test)
+        yes, true = F.col("prediction") == 1, F.col("label") == 1
+        r = got.agg(F.count_if(yes & true).alias("tp"), F.count_if(yes & ~true).alias("fp"), F.count_if(~yes & true).alias("fn")).first()
+        return name, fold, r.tp, r.fp, r.fn
+
+    with ThreadPoolExecutor(4) as pool:
+        rows = list(pool.map(one, [(name, fold) for name in learners for fold in range(k)]))
+    return df.sparkSession.createDataFrame(rows, "learner string, fold int, tp long, fp long, fn long")

@@ -2,17 +2,22 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from ..functions import values
 from ..functions.porter import stem_udf
-
-from ..operators import joins
+from ..operators import entities, joins, learn, match, rank
+from ..operators import query as Q
+from ..operators.index import build_index
 from ..sources import articles as sources
 from ..sources import ini
 from ..sources.sinks import scratch_folder
 from . import fixtures as fx
+from . import oracle
+from .methods import _EDGES, _INDEXED, PLAIN, _edge_rows, _hits, labelled_titles
 from .registry import both, duck_tokens, query, table, token_rows
 
 # --- sources and sinks -----------------------------------------------------------------------------------------
@@ -51,13 +56,13 @@ def scan_binary(spark, d):
     return read.agg(F.count(F.lit(1)).alias("files"), F.sum(F.octet_length("body")).alias("bytes"))
 
 
-@query("SELECT CAST(p_partkey AS VARCHAR) AS machine, 'p_size' AS param, CAST(p_size AS VARCHAR) AS value_raw FROM part WHERE p_partkey < 200 UNION ALL SELECT CAST(p_partkey AS VARCHAR), 'p_type', p_type FROM part WHERE p_partkey < 200")
+@query("SELECT CAST(p_partkey AS VARCHAR) AS machine, 'p_size' AS param, CAST(p_size AS VARCHAR) AS value_raw FROM part UNION ALL SELECT CAST(p_partkey AS VARCHAR), 'p_type', p_type FROM part")
 def read_ini_snapshots(spark, d):
-    """The custom source on an INI text of a bounded set of machines."""
-    ini.register(spark)
-    rows = table(spark, d, "part").where("p_partkey < 200").select("p_partkey", "p_size", "p_type").orderBy("p_partkey").collect()
-    text = "\n".join(f"[{r.p_partkey}]\np_size = {r.p_size}\np_type = {r.p_type}" for r in rows)
-    return spark.read.format("ini_snapshots").option("text", text).load()
+    """INI files of all machines, written by Spark, read through the custom source: each file is parsed where its text lies."""
+    path = f"{scratch_folder(spark, 'ini')}/files"
+    lines = F.format_string("[%d]\np_size = %d\np_type = %s", "p_partkey", "p_size", "p_type")
+    table(spark, d, "part").select(lines.alias("value")).write.text(path)
+    return ini.read(spark, path)
 
 
 @query(f"SELECT term, count(DISTINCT doc_id) AS df, count(*) AS cf FROM {duck_tokens()} t GROUP BY term")
@@ -148,12 +153,10 @@ both("settings_unmatched", f"SELECT o_orderkey FROM {{orders}} o WHERE NOT EXIST
 both("snapshots_all", f"SELECT o.o_orderkey, coalesce(h.n, 0) AS n FROM {{orders}} o FULL OUTER JOIN (SELECT snapshot_id, count(*) AS n FROM {_HITS} t GROUP BY snapshot_id) h ON h.snapshot_id = o.o_orderkey")
 
 
-@query(f"SELECT a.doc_id, count(*) AS pairs FROM {duck_tokens()} a JOIN {duck_tokens()} b ON a.doc_id = b.doc_id AND b.pos - a.pos BETWEEN 1 AND 5 AND a.term = 'the' AND b.term = 'of' GROUP BY a.doc_id")
+@query(f"SELECT src, dst, b.pos - a.pos AS distance, count(*) AS n FROM {_INDEXED} a JOIN {_EDGES} e ON a.term = e.src JOIN {_INDEXED} b ON b.term = e.dst AND a.article_id = b.article_id AND abs(b.pos - a.pos) <= 50 AND src <> dst GROUP BY ALL")
 def cooccurrence(spark, d):
-    """Pairs of two words at most five apart."""
-    t = token_rows(spark, d)
-    a, b = t.where("term = 'the'").select("doc_id", F.col("pos").alias("p")), t.where("term = 'of'").select("doc_id", F.col("pos").alias("q"))
-    return a.join(b, "doc_id").where((F.col("q") - F.col("p")).between(1, 5)).groupBy("doc_id").agg(F.count(F.lit(1)).alias("pairs"))
+    """How far apart the consecutive words of all names stand in the articles."""
+    return entities.collocation_profile(PLAIN.apply(fx.kb_articles(spark, d)), _edge_rows(spark, d)).select("src", "dst", F.col("distance").cast("long").alias("distance"), "n")
 
 
 # --- aggregation -----------------------------------------------------------------------------------------------
@@ -186,8 +189,6 @@ def latency_percentiles_approx(spark, d):
 
 
 both("cov_by_class", "SELECT event_type, round(stddev_samp(value) / avg(value), 6) AS cv, round(stddev_samp(value), 6) AS sd, max(value) AS worst FROM {events} GROUP BY event_type")
-both("best_article", "SELECT l_orderkey, max_by(l_linenumber, l_quantity * 100 - l_linenumber) AS best, min_by(l_linenumber, l_quantity * 100 + l_linenumber) AS least FROM {lineitem} GROUP BY l_orderkey")
-both("article_lists", "SELECT n_regionkey, listagg(n_name, ',') WITHIN GROUP (ORDER BY n_name) AS names, mode(n_regionkey) AS m FROM {nation} GROUP BY n_regionkey", "SELECT n_regionkey, string_agg(n_name, ',' ORDER BY n_name) AS names, mode(n_regionkey) AS m FROM {nation} GROUP BY n_regionkey")
 both("accuracy_sets", f"SELECT slot, query_class, count(*) AS n, CAST(grouping(slot) AS INT) AS g FROM {_HITS} t GROUP BY GROUPING SETS ((slot), (query_class), ())")
 both("recs_cube", f"SELECT s_nationkey % 5 AS region, query_class, count(*) AS n FROM {_HITS} t JOIN {{supplier}} s ON s.s_suppkey = t.machine_id GROUP BY CUBE (s_nationkey % 5, query_class)")
 both("accuracy_rollup", f"SELECT machine_id % 4 AS panel, query_class, count(*) AS n FROM {_HITS} t GROUP BY ROLLUP (machine_id % 4, query_class)")
@@ -207,10 +208,6 @@ def wide_to_pairs(spark, d):
 
 # --- windows, sorting, sets ------------------------------------------------------------------------------------
 
-both(
-    "rank_articles",
-    "SELECT l_orderkey, l_linenumber, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, round(percent_rank() OVER w, 6) AS pr, ntile(3) OVER w AS nt FROM {lineitem} WINDOW w AS (PARTITION BY l_orderkey ORDER BY l_quantity DESC, l_linenumber, l_partkey)",
-)
 both("next_token", "SELECT event_id, lead(event_type) OVER w AS nxt, lag(event_type) OVER w AS prv, first_value(event_id) OVER w AS fst FROM {events} WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 both("cumulative_recs", "SELECT o_orderdate, n, sum(n) OVER (ORDER BY o_orderdate ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS total, round(avg(n) OVER (ORDER BY o_orderdate ROWS BETWEEN 6 PRECEDING AND CURRENT ROW), 6) AS week FROM (SELECT o_orderdate, count(*) AS n FROM {orders} GROUP BY o_orderdate) o")
 
@@ -229,11 +226,76 @@ def ne_runs(spark, d):
     return listed.withColumn("island", F.col("pos") - F.row_number().over(w)).groupBy("doc_id", "island").agg(F.min("pos").alias("start"), F.count(F.lit(1)).alias("words")).where("words > 1").drop("island")
 
 
-both("top_articles", "SELECT o_orderkey, o_totalprice FROM {orders} ORDER BY o_totalprice DESC, o_orderkey LIMIT 20 OFFSET 5")
-both("topk_per_query", "SELECT l_suppkey, l_orderkey, l_linenumber, rn FROM (SELECT *, row_number() OVER (PARTITION BY l_suppkey ORDER BY l_extendedprice DESC, l_orderkey, l_linenumber) AS rn FROM {lineitem}) x WHERE rn <= 3")
-both("all_matchers", "SELECT 'exact' AS matcher, p_partkey AS article_id FROM {part} WHERE p_size < 10 UNION ALL SELECT 'proximity', p_partkey FROM {part} WHERE p_type = 'PROMO'")
-both("matcher_overlap", "SELECT p_partkey FROM {part} WHERE p_size < 25 INTERSECT SELECT p_partkey FROM {part} WHERE p_type = 'PROMO'")
-both("ablation_loss", "SELECT p_name FROM {part} EXCEPT ALL SELECT p_name FROM {part} WHERE p_size < 25")
+# --- hits of the matchers, ranked, listed, united and compared ---------------------------------------------------
+
+
+def _scored(spark, d):
+    return rank.aggregate_matchers(_hits(spark, d))
+
+
+_PAIR = ["param", "value_raw"]
+
+
+@query(oracle.MATCHED + "SELECT param, value_raw, arg_max(article_id, round(score, 9) - article_id / 1e12) AS best, arg_min(article_id, round(score, 9) + article_id / 1e12) AS least FROM scored GROUP BY ALL")
+def best_article(spark, d):
+    """The article of the largest and of the smallest score of every pair."""
+    low = F.col("article_id") / 1e12
+    return _scored(spark, d).groupBy(*_PAIR).agg(F.max_by("article_id", F.round("score", 9) - low).alias("best"), F.min_by("article_id", F.round("score", 9) + low).alias("least"))
+
+
+@query(oracle.MATCHED + "SELECT param, string_agg(DISTINCT CAST(article_id AS VARCHAR), ',' ORDER BY CAST(article_id AS VARCHAR)) AS articles, list(DISTINCT article_id ORDER BY article_id) AS ids FROM scored GROUP BY param")
+def article_lists(spark, d):
+    """The articles that any value of a name meets, as text and as a list."""
+    ids = _scored(spark, d).groupBy("param").agg(F.array_sort(F.collect_set("article_id")).alias("ids"))
+    return ids.select("param", F.array_join(F.array_sort(F.transform("ids", lambda i: i.cast("string"))), ",").alias("articles"), "ids")
+
+
+@query(oracle.MATCHED + "SELECT param, value_raw, article_id, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, round(percent_rank() OVER w, 6) AS pr, ntile(3) OVER w AS nt FROM scored WINDOW w AS (PARTITION BY param, value_raw ORDER BY round(score, 9) DESC, article_id)")
+def rank_articles(spark, d):
+    """All ways to number a pair's articles."""
+    w = Window.partitionBy(*_PAIR).orderBy(F.desc(F.round("score", 9)), "article_id")
+    return _scored(spark, d).select(*_PAIR, "article_id", F.row_number().over(w).alias("rn"), F.rank().over(w).alias("rk"), F.dense_rank().over(w).alias("dr"), F.round(F.percent_rank().over(w), 6).alias("pr"), F.ntile(3).over(w).alias("nt"))
+
+
+@query(oracle.MATCHED + "SELECT param, value_raw, article_id, round(score, 6) AS score FROM (SELECT * FROM scored ORDER BY round(score, 9) DESC, article_id, param, value_raw LIMIT 20 OFFSET 5) t")
+def top_articles(spark, d):
+    """The best hits of all, but the first five."""
+    return _scored(spark, d).orderBy(F.desc(F.round("score", 9)), "article_id", *_PAIR).offset(5).limit(20).withColumn("score", F.round("score", 6))
+
+
+@query(oracle.MATCHED + f"SELECT param, value_raw, article_id, rank FROM {oracle.top('scored', 'param, value_raw', 3)} t")
+def topk_per_query(spark, d):
+    """The three best articles of every pair; the group limit runs before the shuffle."""
+    return rank.top_k(_scored(spark, d), 3, _PAIR).select(*_PAIR, "article_id", "rank")
+
+
+@query(oracle.MATCHED + "SELECT matcher, param, value_raw, article_id, round(score, 6) AS score FROM hits")
+def all_matchers(spark, d):
+    """The union of what the matchers find."""
+    return _hits(spark, d).withColumn("score", F.round("score", 6)).select("matcher", *_PAIR, "article_id", "score")
+
+
+_MATCHER = "SELECT param, value_raw, article_id FROM hits WHERE matcher = '{}'"
+
+
+def _of(hits, matcher: str):
+    return hits.where(F.col("matcher") == matcher).select(*_PAIR, "article_id")
+
+
+@query(oracle.MATCHED + f"{_MATCHER.format('exact')} INTERSECT {_MATCHER.format('proximity')}")
+def matcher_overlap(spark, d):
+    """What both matchers find."""
+    hits = _hits(spark, d)
+    return _of(hits, "exact").intersect(_of(hits, "proximity"))
+
+
+@query(oracle.MATCHED + f"{_MATCHER.format('proximity')} EXCEPT ALL {_MATCHER.format('exact')}")
+def ablation_loss(spark, d):
+    """What would be lost without the proximity matcher."""
+    hits = _hits(spark, d)
+    return _of(hits, "proximity").exceptAll(_of(hits, "exact"))
+
+
 both("distinct_pairs", f"SELECT DISTINCT param, value_raw FROM ({fx.SETTINGS}) s")
 
 # --- functions -------------------------------------------------------------------------------------------------
@@ -271,7 +333,7 @@ def semi_funcs(spark, d):
     )
 
 
-@query()
+@query("SELECT p_partkey, p_name AS xml, p_name AS path, p_name AS csv FROM part")
 def semi_funcs_xml_csv(spark, d):
     """XML and CSV fields from text columns."""
     p = table(spark, d, "part").select("p_partkey", F.format_string("<r><n>%s</n></r>", "p_name").alias("x"), F.concat_ws(",", "p_name", "p_type").alias("c"))
@@ -281,11 +343,11 @@ def semi_funcs_xml_csv(spark, d):
 both("typed_values", "SELECT l_orderkey, l_linenumber, try_cast(l_returnflag AS INT) AS none, CAST(l_quantity AS DECIMAL(18,2)) * CAST(0.1 AS DECIMAL(4,2)) AS tenth, CAST(l_quantity AS DECIMAL(18,2)) >= CAST(25 AS DECIMAL(18,2)) AS big FROM {lineitem}")
 
 
-@query()
+@query(f"SELECT DISTINCT param, value_raw, CASE WHEN value_raw IN ('true', 'false') THEN 'boolean' ELSE 'numeric' END AS kind, CASE value_raw WHEN 'true' THEN 1.0 WHEN 'false' THEN 0.0 ELSE try_cast(value_raw AS DOUBLE) END AS num, CASE value_raw WHEN 'true' THEN TRUE WHEN 'false' THEN FALSE END AS bool FROM ({fx.SETTINGS}) s")
 def nested_fields(spark, d):
     """Fields of parsed values: structs, dotted paths, inline."""
     s = fx.settings(spark, d).select("param", "value_raw").distinct().withColumn("v", values.parse_value(F.col("value_raw")))
-    return s.select("param", "value_raw", F.col("v.kind"), F.col("v.num"), F.col("v.bool"))
+    return s.select("param", "value_raw", F.col("v.kind"), F.col("v.num").cast("double").alias("num"), F.col("v.bool"))
 
 
 both("sample_md5", f"SELECT param, value_raw FROM (SELECT DISTINCT param, value_raw FROM ({fx.SETTINGS}) s) x ORDER BY md5(param || value_raw), param, value_raw LIMIT 500")
@@ -300,8 +362,8 @@ def sketch_vocab(spark, d):
 
 
 both("sql_subqueries", "SELECT p_partkey FROM {part} p WHERE p_retailprice > (SELECT avg(p_retailprice) FROM {part} x WHERE x.p_type = p.p_type) AND EXISTS (SELECT 1 FROM {lineitem} l WHERE l.l_partkey = p.p_partkey AND l.l_quantity > 45)")
-_EDGES = "SELECT DISTINCT split_part(p_name, ' ', 1) AS src, split_part(p_name, ' ', 2) AS dst FROM {part} UNION SELECT DISTINCT split_part(p_name, ' ', 2), lower(p_type) FROM {part}"
-both("ne_chain_paths", f"WITH RECURSIVE e AS ({_EDGES}), p AS (SELECT src, dst, 1 AS n FROM e WHERE src = 'small' UNION ALL SELECT p.src, e.dst, p.n + 1 FROM p JOIN e ON p.dst = e.src WHERE p.n < 4) SELECT src, dst, n, count(*) AS ways FROM p GROUP BY src, dst, n")
+_STEPS = "SELECT DISTINCT split_part(p_name, ' ', 1) AS src, split_part(p_name, ' ', 2) AS dst FROM {part} UNION SELECT DISTINCT split_part(p_name, ' ', 2), lower(p_type) FROM {part}"
+both("ne_chain_paths", f"WITH RECURSIVE e AS ({_STEPS}), p AS (SELECT src, dst, 1 AS n FROM e WHERE src = 'small' UNION ALL SELECT p.src, e.dst, p.n + 1 FROM p JOIN e ON p.dst = e.src WHERE p.n < 4) SELECT src, dst, n, count(*) AS ways FROM p GROUP BY src, dst, n")
 
 # --- functions of our own --------------------------------------------------------------------------------------
 
@@ -331,18 +393,44 @@ def udtf_pairs(spark, d):
     return spark.sql("SELECT p_partkey, x.param, x.value FROM {lines}, LATERAL kb_pairs(t) x", lines=lines)
 
 
-@query()
+@query(f"SELECT article_id, '{{\"name\": \"' || param || '\", \"limit\": \"' || CAST(threshold AS VARCHAR) || '\"}}' AS row FROM ({fx.RULES}) r".replace("{{", "{").replace("}}", "}"))
 def udtf_tables(spark, d):
     """Tables of HTML articles, one JSON object a row."""
     rules = fx.rules(spark, d).select("article_id", F.format_string("<table><tr><th>name</th><th>limit</th></tr><tr><td>%s</td><td>%s</td></tr></table>", "param", F.col("threshold").cast("string")).alias("h"))
     return sources.parse_html(rules, "h", "article_id").select("article_id", F.explode("table_rows").alias("row"))
 
 
-@query(f"SELECT doc_id, max(pos) - min(pos) AS span FROM {duck_tokens()} t WHERE term IN ('the', 'of') GROUP BY doc_id")
+def _smallest_window(pos: pd.Series, rank: pd.Series, n: pd.Series) -> int:
+    """Words from the first to the last of the smallest window that holds all n terms; -1 if none does. Two pointers over the sorted places."""
+    need, order = int(n.iloc[0]), np.lexsort((rank.to_numpy(), pos.to_numpy()))
+    places, terms, held, best, a = pos.to_numpy()[order], rank.to_numpy()[order], {}, -1, 0
+    for p, t in zip(places, terms, strict=True):
+        held[t] = held.get(t, 0) + 1
+        while len(held) == need:
+            best = int(p - places[a]) if best < 0 else min(best, int(p - places[a]))
+            held[terms[a]] -= 1
+            if not held[terms[a]]:
+                del held[terms[a]]
+            a += 1
+    return best
+
+
+@query(oracle.steps(oracle.WINDOWS) + """SELECT param, article_id, min(far - lo) AS span FROM (
+  SELECT param, article_id, lo, n, max(pos) AS far, count(*) AS m FROM (SELECT h.param, h.article_id, h.n, s.pos AS lo, h.rank, min(h.pos) AS pos
+    FROM (SELECT DISTINCT param, article_id, pos FROM places) s JOIN places h ON h.param = s.param AND h.article_id = s.article_id AND h.pos >= s.pos GROUP BY ALL) x GROUP BY ALL) y WHERE m = n GROUP BY ALL""")
 def udaf_span(spark, d):
-    """A grouped aggregate of pandas."""
-    span = F.pandas_udf(lambda pos: int(pos.max() - pos.min()), "long", F.PandasUDFType.GROUPED_AGG)
-    return token_rows(spark, d).where("term in ('the', 'of')").groupBy("doc_id").agg(span("pos").alias("span"))
+    """The smallest window of each article that holds a name's words, by a grouped aggregate of pandas."""
+    index = build_index(fx.kb_articles(spark, d), PLAIN)
+    names = Q.name_queries(fx.settings(spark, d)).withColumnRenamed("param", "query")
+    hits = match.term_hits(names, index, True).select(F.col("query").alias("param"), "article_id", "n", "rank", F.explode("positions").alias("pos"))
+    span = F.pandas_udf(_smallest_window, "long", F.PandasUDFType.GROUPED_AGG)
+    return hits.groupBy("param", "article_id").agg(span("pos", "rank", "n").alias("span")).where("span >= 0")
+
+
+@query()
+def grouped_sgd(spark, d):
+    """One model a fold and setting, each trained in a task of its own."""
+    return learn.cross_validate(labelled_titles(spark, d), grid=[(learn.L1, learn.L2, learn.RATE), (0.0, 0.0, learn.RATE)])
 
 
 @query()

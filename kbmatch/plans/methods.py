@@ -173,10 +173,21 @@ def f6c_naive_synonyms(spark, d):
     return out[0].unionByName(out[1])
 
 
-@query()
+_ABBREVIATED = r"((?:[\p{L}]+ ){2,6})\(([A-Z]{2,6})\)"
+_MINED = f"""(SELECT lower(s) AS short, lower(array_to_string(w, ' ')) AS long FROM (SELECT s, w[len(w) - length(s) + 1 :] AS w FROM (
+  SELECT string_split(trim(z[1]), ' ') AS w, z[2] AS s FROM (SELECT unnest(list_zip(regexp_extract_all(t, '{_ABBREVIATED}', 1), regexp_extract_all(t, '{_ABBREVIATED}', 2))) AS z
+    FROM (SELECT text AS t FROM documents UNION ALL SELECT p_name || ' ' || p_type || ' (' || upper(substr(p_name, 1, 1) || substr(split_part(p_name, ' ', 2), 1, 1) || substr(p_type, 1, 1)) || ')' FROM part) x) y) v WHERE len(w) >= length(s)) u
+  WHERE upper(array_to_string(list_transform(w, lambda x: substr(x, 1, 1)), '')) = s)"""
+
+
+@query(f"SELECT DISTINCT term, synonym, 'corpus' AS origin FROM (SELECT short AS term, long AS synonym FROM {_MINED} a UNION ALL SELECT long, short FROM {_MINED} b) c")
 def f6d_abbreviations(spark, d):
-    a = _articles(spark, d).select("article_id", F.concat("body", F.lit(" The small ring buffer (SRB) is new.")).alias("body"))
-    return entities.mine_abbreviations(a, "body")
+    """Abbreviations of all documents, and of the parts' names with their initials in brackets."""
+    part = table(spark, d, "part")
+    first = lambda c: F.substring(c, 1, 1)
+    initials = F.upper(F.concat(first("p_name"), first(F.split_part("p_name", F.lit(" "), F.lit(2))), first("p_type")))
+    glossary = part.select(F.concat_ws(" ", "p_name", "p_type", F.concat(F.lit("("), initials, F.lit(")"))).alias("body"))
+    return entities.mine_abbreviations(table(spark, d, "documents").select(F.col("text").alias("body")).unionByName(glossary), "body")
 
 
 @query()
@@ -508,7 +519,7 @@ def b02_restricted_rules(spark, d):
     return baselines.restricted_rules(fx.rules(spark, d)).select("rule_id", "param")
 
 
-@query()
+@query(f"SELECT case_id, CAST(CAST('0x' || substr(md5(CAST(case_id AS VARCHAR)), 9, 6) AS BIGINT) % 4 AS INT) AS panel FROM (SELECT DISTINCT snapshot_id AS case_id FROM ({fx.TRUTH}) t) c ORDER BY md5(CAST(case_id AS VARCHAR)), case_id LIMIT 120")
 def b03_panels(spark, d):
     return baselines.panel_split(fx.truth(spark, d).select(F.col("snapshot_id").alias("case_id")).distinct())
 
@@ -540,14 +551,15 @@ def b09_without_camel(spark, d):
     return engine.pair_scores(fx.settings(spark, d), _articles(spark, d), options).groupBy("matcher").agg(F.count(F.lit(1)).alias("hits"))
 
 
-@query()
+@query(oracle.MATCHED + f"SELECT param, value_raw, article_id, round(score, 6) AS score, rank FROM {oracle.top('exact_hits', 'param, value_raw', 3)} t")
 def b10_exact_only(spark, d):
-    return engine.diagnose(fx.settings(spark, d), _articles(spark, d), 3, engine.Options(proximity=False), per="pair")
+    return engine.diagnose(fx.settings(spark, d), _articles(spark, d), 3, engine.Options(pipeline=Pipeline(), proximity=False), per="pair").withColumn("score", F.round("score", 6))
 
 
 @query()
 def b11_other_learners(spark, d):
-    return metrics.fold_mean(baselines.ml_learners(written(labelled_titles(spark, d).where("title <> ''")), 2), ("learner",))
+    """Mean F of six learners over ten folds."""
+    return metrics.fold_mean(baselines.ml_learners(written(labelled_titles(spark, d).where("title <> ''")), 10), ("learner",))
 
 
 @query()

@@ -56,7 +56,8 @@ def stream_sliding(spark, d):
     return _windows(spark, d, F.window("ts", "1 hour", "30 minutes"), "sliding")
 
 
-@query()
+@query("""SELECT min(ts) AS start, user_id, count(*) AS n FROM (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS session
+  FROM (SELECT user_id, ts, CASE WHEN ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 1 HOUR OR lag(ts) OVER (PARTITION BY user_id ORDER BY ts) IS NULL THEN 1 ELSE 0 END AS fresh FROM events) a) b GROUP BY user_id, session""")
 def stream_session(spark, d):
     """Sessions of a user with gaps under an hour; tests hold them against the batch form."""
     counted = events(spark, d).groupBy(F.session_window("ts", "1 hour").alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
@@ -69,12 +70,12 @@ def stream_dedupe(spark, d):
     return drain(events(spark, d).dropDuplicatesWithinWatermark(["user_id", "event_type", "ts"]).select("user_id", "event_type"), "dedupe").groupBy("user_id", "event_type").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("SELECT event_id, CAST(p_partkey AS BIGINT) AS rule_id FROM events JOIN part ON p_partkey < 40 AND user_id % 40 = p_partkey AND value > p_size * 9")
+@query("SELECT event_id, CAST(p_partkey AS BIGINT) AS rule_id FROM events JOIN part ON user_id = p_partkey AND value > p_size * 9")
 def stream_match(spark, d):
-    """Rules (static) against the stream, by a key and a comparison."""
-    rules = spark.read.parquet(f"{d}/part.parquet").where("p_partkey < 40").select(F.col("p_partkey").alias("rule_id"), (F.col("p_size") * 9).alias("limit"))
-    stream = events(spark, d).withColumn("key", F.col("user_id") % 40)
-    return drain(stream.join(F.broadcast(rules), (F.col("key") == F.col("rule_id")) & (F.col("value") > F.col("limit"))).select("event_id", "rule_id"), "match")
+    """All rules (static) against the stream, by a key and a comparison; Spark chooses the join by the rules' size."""
+    rules = spark.read.parquet(f"{d}/part.parquet").select(F.col("p_partkey").alias("rule_id"), (F.col("p_size") * 9).alias("limit"))
+    stream = events(spark, d)
+    return drain(stream.join(rules, (F.col("user_id") == F.col("rule_id")) & (F.col("value") > F.col("limit"))).select("event_id", "rule_id"), "match")
 
 
 @query("SELECT a.event_id AS change_id, b.event_id AS error_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'error' AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 1 HOUR")
