@@ -67,16 +67,20 @@ def mix(docs: DataFrame, seed: str = "mix", weights: tuple[int, ...] = WEIGHTS,
 
 
 def take(docs: DataFrame, seed: str = "mix", weights: tuple[int, ...] = WEIGHTS, most: int = MOST, scratch: Scratch | None = None) -> DataFrame:
-    """The mix itself: each row of docs as often as mix() takes it, with the columns of docs.
+    """The mix itself: each row of docs as often as mix() takes it, with the columns of docs, whatever their names.
 
-    Rows that agree in doc_id, source and size share their copies as evenly as whole numbers allow.
+    Rows that agree in doc_id, source and size share their copies as evenly as whole numbers allow; nulls agree with
+    nulls. Rows travel as one value beside two hashes of these three, so the join and the numbering of equal rows need one
+    shuffle of the texts. An empty table gives an empty one.
     """
     scratch = scratch or Scratch(docs.sparkSession, "mixing")
-    keys = ["_id", "_source", "_size"]
-    shared = mix(docs, seed, weights, most, scratch=scratch).groupBy(F.col("doc_id").alias("_id"), F.col("source").alias("_source"), F.col("size").alias("_size"))
-    totals = shared.agg(F.sum("copies").alias("_total"), F.count(F.lit(1)).alias("_rows")).where("_total > 0")
-    sized = docs.withColumns({"_id": F.col("doc_id"), "_source": F.col("source"), "_size": F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")})
-    joined = sized.alias("l").join(totals.alias("r"), [F.col(f"l.{k}").eqNullSafe(F.col(f"r.{k}")) for k in keys]).select("l.*", "r._total", "r._rows")
-    turn = F.row_number().over(Window.partitionBy(*keys).orderBy("_total"))
-    copies = (F.floor(F.col("_total") / F.col("_rows")) + (turn <= F.pmod("_total", "_rows")).cast("long")).cast("int")
-    return joined.withColumn("_copies", copies).withColumn("_copy", F.explode(F.array_repeat(F.lit(1), F.col("_copies")))).select(*[F.col(f"`{c}`") for c in docs.columns])
+    named = [F.coalesce(F.col(c).cast("string"), F.lit("")) for c in ("doc_id", "source", "size")]
+    nulls = [F.col(c).isNull() for c in ("doc_id", "source", "size")]
+    hashes = [F.xxhash64(F.lit(salt), *named, *nulls).alias(f"k{salt}") for salt in (1, 2)]
+    totals = mix(docs, seed, weights, most, scratch=scratch).select(*hashes, "copies").groupBy("k1", "k2").agg(F.sum("copies").alias("total"), F.count(F.lit(1)).alias("rows")).where("total > 0")
+    size = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")
+    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), "doc_id", "source", size.alias("size")).select("row", *hashes)
+    joined = packed.join(totals, ["k1", "k2"])
+    turn = F.row_number().over(Window.partitionBy("k1", "k2").orderBy("total"))
+    copies = (F.floor(F.col("total") / F.col("rows")) + (turn <= F.pmod("total", "rows")).cast("long")).cast("int")
+    return joined.withColumn("copies", copies).select("row", F.explode(F.array_repeat(F.lit(1), F.col("copies")))).select("row.*")
