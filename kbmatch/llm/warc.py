@@ -50,6 +50,7 @@ def _record(url: Column, payload: Column) -> Column:
         line("WARC-Record-ID", urn(F.col("page_id"))),
         line("WARC-Date", F.lit(DATE)),
         line("WARC-Target-URI", F.regexp_replace(F.coalesce(url, F.lit("urn:unknown")), r"[\x00-\x20]", "%20")),
+        F.when(url.isNull() | url.rlike(r"[\x00-\x20]"), line("X-Target-Text", F.coalesce(F.regexp_replace(F.base64(F.encode(url, "UTF-8")), r"\s", ""), F.lit("-")))).otherwise(""),
         line("WARC-Payload-Digest", F.concat(F.lit("sha1:"), "payload_digest")),
         F.when(again, F.concat(line("WARC-Profile", F.lit(PROFILE)), line("WARC-Refers-To", urn(F.col("refers_to"))))).otherwise(""),
         line("Content-Type", F.lit("text/html; charset=utf-8")),
@@ -59,19 +60,31 @@ def _record(url: Column, payload: Column) -> Column:
     )
 
 
-def write_archives(scratch: Scratch, pages: DataFrame, path: str, least: int = 0, per_file: int = 2000) -> None:
-    """One record a row of pages (page_id, url, html) into WARC files of at most `per_file` records under `path`.
+#: A file's payloads come to so many bytes at most, but for a single longer record; and classes of payload sizes that are written apart for that.
+FILE_BYTES, SIZE_CLASSES = 1 << 27, (0, 1 << 16, 1 << 21, 1 << 26)
 
-    The payload is the html in UTF-8; null is an empty payload. Rows that repeat both page_id and payload get
-    records of the same kind. Spark's commit protocol writes the files, so a lost executor's work is done again.
+
+def write_archives(scratch: Scratch, pages: DataFrame, path: str, least: int = 0) -> None:
+    """One record a row of pages (page_id, url, html) into WARC files of about FILE_BYTES at most under `path`/<size class>.
+
+    The payload is the html in UTF-8; null is an empty payload. A url that no header can hold as it is comes along in
+    base64. Rows that repeat both page_id and payload get records of the same kind; a row without a page_id can't be
+    referred to and is a response. Other columns of pages don't matter, an empty table writes no file. Spark's commit protocol writes the files, so a lost
+    executor's work is done again. Each class of payload sizes that occurs is a write of its own, with as many records a
+    file as its largest may have; most tables have one class.
     """
     body = F.coalesce("html", F.lit(""))
     stated = pages.select("page_id", "url", body.alias("html"), F.octet_length(body).cast("long").alias("payload_bytes"), F.sha1(F.encode(body, "UTF-8")).alias("sha1"))
     headers = scratch.keep(stated.select("page_id", "payload_bytes", "sha1"), "headers")
-    again = resolve(headers, least).where("refers_to is not null").select("page_id", "sha1", "refers_to").distinct()
+    again = scratch.keep(resolve(headers, least).where("refers_to is not null").select("page_id", "sha1", "refers_to").distinct(), "revisits")  # written, so its size decides the join
     merged = stated.join(again, ["page_id", "sha1"], "left").withColumn("payload_digest", base32(F.col("sha1")))
-    records = merged.select(_record(F.col("url"), F.col("html")).alias("value"))
-    records.write.option("lineSep", END).option("maxRecordsPerFile", per_file).option("compression", "gzip").text(path)
+    records = merged.select(_record(F.col("url"), F.col("html")).alias("value"), F.col("payload_bytes").alias("n"))
+    bounds = [*SIZE_CLASSES[1:], 1 << 62]
+    held = headers.agg(*[F.count_if((F.col("payload_bytes") >= a) & (F.col("payload_bytes") < b)) for a, b in zip(SIZE_CLASSES, bounds, strict=True)]).first()
+    for i, (a, b) in enumerate(zip(SIZE_CLASSES, bounds, strict=True)):
+        if held[i] or not i:
+            own = records.where((F.col("n") >= a) & (F.col("n") < b)).select("value")
+            own.write.option("lineSep", END).option("maxRecordsPerFile", max(1, FILE_BYTES // b)).option("compression", "gzip").text(f"{path}/{i}")
 
 
 def _records(data: io.BufferedIOBase) -> Iterator[tuple[dict[str, str], bytes]]:
@@ -105,7 +118,9 @@ def _parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 digest = head["warc-payload-digest"].removeprefix("sha1:")
                 if head["warc-type"] == "response" and base64.b32encode(hashlib.sha1(block).digest()).decode() != digest:
                     raise ValueError(f"record {head['warc-record-id']} has another digest than its payload")
-                row = (number(head["warc-record-id"]), head["warc-target-uri"], head["warc-type"], digest, len(block), number(head.get("warc-refers-to")))
+                text = head.get("x-target-text")
+                url = head["warc-target-uri"] if text is None else None if text == "-" else base64.b64decode(text).decode()
+                row = (number(head["warc-record-id"]), url, head["warc-type"], digest, len(block), number(head.get("warc-refers-to")))
                 for n, v in zip(names, row, strict=True):
                     out[n].append(v)
             yield pa.RecordBatch.from_arrays([pa.array(out[n], pa.int64() if n in ("page_id", "block_bytes", "refers_to") else pa.string()) for n in names], names)
@@ -116,7 +131,7 @@ def read_archives(spark, path: str) -> DataFrame:
 
     A revisit takes its payload's length from the response that it refers to.
     """
-    files = spark.read.format("binaryFile").load(path).select("content")
+    files = spark.read.format("binaryFile").option("recursiveFileLookup", True).option("pathGlobFilter", "*.gz").load(path).select("content")
     read = files.mapInArrow(_parse, READ)
     return read
 
@@ -130,7 +145,7 @@ def with_lengths(scratch: Scratch, read: DataFrame) -> DataFrame:
 
 
 def archive(pages: DataFrame, least: int = 0) -> DataFrame:
-    """Write the pages' archives into the shared folder and give what reading them back gives."""
+    """page_id, url, payload_bytes, payload_digest, record_type, refers_to: the pages' archives, written into the shared folder and read back."""
     spark = pages.sparkSession
     scratch = Scratch(spark, "warc")
     path = scratch.path("archives")
