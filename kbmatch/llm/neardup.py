@@ -254,8 +254,18 @@ def near_duplicates(docs: DataFrame, scratch: Scratch | None = None, region: int
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """One row of docs for each component, that of the smallest doc_id; rows of a null doc_id all stay."""
+    """One row of docs for each component, that of the smallest doc_id, with the columns of docs, whatever their names.
+
+    Rows of a null doc_id all stay. Of rows that repeat a doc_id, one of each different text stays: they can't be told
+    apart by their component, and no text may get lost; of equal ones that whose row is first as JSON.
+    """
     scratch = Scratch(docs.sparkSession, "neardup")
-    kept = scratch.keep(near_duplicates(docs, scratch).where("kept").select("doc_id").distinct(), "kept")
-    first = docs.where("doc_id is not null").join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return first.unionByName(docs.where("doc_id is null")).select(*[F.col(f"`{c}`") for c in docs.columns])
+    kept = scratch.keep(near_duplicates(docs, scratch).where("kept").groupBy("doc_id").agg(F.count(F.lit(1)).alias("rows")), "kept")
+    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), "doc_id", "text")
+    once = packed.join(kept.where("rows = 1").select("doc_id"), "doc_id", "left_semi").select("row")
+    several = scratch.keep(kept.where("rows > 1").select("doc_id"), "several")
+    if several.take(1):
+        order = Window.partitionBy("doc_id", F.sha2("text", 256)).orderBy(F.to_json("row"))
+        again = packed.join(several, "doc_id", "left_semi").withColumn("turn", F.row_number().over(order)).where("turn = 1")
+        once = once.unionByName(again.select("row"))
+    return once.unionByName(packed.where("doc_id is null").select("row")).select("row.*")

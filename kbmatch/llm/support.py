@@ -91,21 +91,23 @@ def rank_within(scratch: Scratch, frame: DataFrame, groups: list[str], order: li
     return joined.select("l.*", (F.col("r._offset") + F.col("l._rank") - 1).cast("long").alias(into)).drop("_by", "_block", "_rank")
 
 
-#: Bits of the membership filter; its size is fixed, so it may go to every worker.
-FILTER_BITS = 23
+#: Fewest and most bits of the membership filter, as powers of two: 8 kB to 16 MB, so it may go to every worker.
+LEAST_BITS, MOST_BITS = 16, 27
 
 
 def membership_filter(ids: DataFrame, column: str) -> np.ndarray:
-    """A bit map over hashed ids, of fixed size whatever the number of ids; a set bit means 'perhaps'."""
-    at = F.shiftrightunsigned(F.xxhash64(F.col(column).cast("long")), 64 - FILTER_BITS)
+    """A bit map over hashed ids, about ten bits an id up to MOST_BITS; a set bit means 'perhaps'."""
+    n = ids.select(column).count()
+    bits_of = min(MOST_BITS, max(LEAST_BITS, (10 * n).bit_length()))
+    at = F.shiftrightunsigned(F.xxhash64(F.col(column).cast("long")), 64 - bits_of)
     words = ids.select(F.shiftright(at, 6).alias("w"), F.call_function("shiftleft", F.lit(1).cast("long"), at.bitwiseAND(63).cast("int")).alias("b"))
     found = words.groupBy("w").agg(F.bit_or("b").alias("b")).toPandas()
-    bits = np.zeros(1 << (FILTER_BITS - 6), np.uint64)
+    bits = np.zeros(1 << (bits_of - 6), np.uint64)
     bits[found["w"].to_numpy(np.int64)] = found["b"].to_numpy(np.int64).view(np.uint64)
     return bits
 
 
 def perhaps_in(bits: np.ndarray, hashes: np.ndarray) -> np.ndarray:
     """Whether each xxhash64 value's bit is set."""
-    at = hashes.astype(np.int64).view(np.uint64) >> np.uint64(64 - FILTER_BITS)
+    at = hashes.astype(np.int64).view(np.uint64) >> np.uint64(64 - (len(bits) * 64).bit_length() + 1)
     return (bits[at >> np.uint64(6)] >> (at & np.uint64(63))) & np.uint64(1) == 1
