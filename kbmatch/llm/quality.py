@@ -139,20 +139,27 @@ def score(docs: DataFrame, model: Model, into: str = "score") -> DataFrame:
 
 
 def train(docs: DataFrame, labels: DataFrame) -> Model:
-    """The model from labels.quality of the rows outside the held-out quarter."""
+    """The model from labels.quality of the rows outside the held-out quarter; of several labels of one doc_id the smallest counts."""
     rows = labels.where(~held_out(F.col("doc_id"))).select("doc_id", F.col("quality").alias("label"))
-    few = rows.where("label is not null").dropDuplicates(["doc_id"]).orderBy(F.xxhash64("doc_id"), "doc_id").limit(SAMPLE)
+    few = rows.where("label is not null").groupBy("doc_id").agg(F.min("label").alias("label")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(SAMPLE)
     return fit(docs.select("doc_id", "text").join(F.broadcast(few), "doc_id"))  # few has at most SAMPLE rows
 
 
 def classify(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> DataFrame:
-    """doc_id, held_out, score, predicted (1 from the threshold on), one row per row of docs."""
+    """doc_id, held_out, score, predicted (1 from the threshold on), one row per row of docs.
+
+    Null and empty texts are scored by the bias alone, texts of any length whole. Rows that repeat keep their rows, a null
+    doc_id is not held out and never labelled, other columns of docs and labels don't matter; an empty docs gives no rows, empty
+    labels give 0.5 for every text.
+    """
     model = train(docs, labels)
     scored = score(docs.select("doc_id", "text"), model)
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
 
 def accept(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> DataFrame:
-    """The rows of docs whose score reaches the threshold, with the columns of docs."""
+    """The rows of docs whose score reaches the threshold, with the columns of docs, whatever their names."""
     into = "_quality"
+    while into in docs.columns:
+        into += "_"
     return score(docs, train(docs, labels), into).where(F.col(into) >= threshold).drop(into)

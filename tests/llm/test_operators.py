@@ -244,6 +244,8 @@ def test_neardup_odd_rows(spark, odd, empty):
     by = {r.doc_id: r for r in rows}
     assert by[2].n_shingles == by[3].n_shingles == by[4].n_shingles == 0 and by[3].component_id == 3 and by[8].component_id == 7 and not by[8].kept and by[None].component_id is None
     assert neardup.keep_one(odd).count() == 8 and neardup.keep_one(odd).columns == odd.columns
+    two = odd.limit(0).unionByName(spark.createDataFrame([(1, prose(31), "en", "a", 1), (1, prose(32), "en", "a", 1), (1, prose(32), "en", "b", 1), (2, prose(32), "en", "a", 1)], DOCS).withColumn("score", F.lit("clash")))
+    assert sorted((r.doc_id, r.text) for r in neardup.keep_one(two).collect()) == sorted([(1, prose(31)), (1, prose(32))])  # no text is lost
 
 
 def test_resolve_on_random_sets():
@@ -557,5 +559,52 @@ def test_wrapper_alone_finds_the_given_articles():
     assert differ == 0 and alone > 50
 
 
+CLASHES = ("_id", "_source", "_size", "_total", "_rows", "_copies", "_copy", "_quality", "row", "k1", "size", "copies", "label", "id", "h", "slot", "shard", "sha1", "found", "item", "host", "rule", "held_out", "known", "signature")
+
+
+@pytest.fixture(scope="module")
+def strange(odd):
+    """The odd rows with columns that operators might use themselves, and a text of a million signs."""
+    spark = odd.sparkSession
+    long = spark.createDataFrame([(50, prose(77, 150_000), "en", "a", 9), (51, "x" * 1_000_000, "en", "b", 9), (52, "the the\u00b2 1.2.3.4 " * 40_000, "en", "a", 9)], DOCS).withColumn("score", F.lit("clash"))
+    return odd.unionByName(long).withColumns({c: F.lit("clash") for c in CLASHES})
+
+
+def test_odd_rows_through_every_operator_on_documents(spark, strange, data):
+    n, none = strange.count(), strange.limit(0)
+    items = table(spark, data, "benchmark").withColumns({"doc_id": F.lit("clash"), "answer": F.lit(1), "words": F.lit(2)})
+    labels = table(spark, data, "labels").withColumns({"text": F.lit("clash"), "label": F.lit("clash"), "score": F.lit(1)}).unionByName(spark.createDataFrame([(1, 0, 0), (1, 1, 0), (None, 1, 0), (2, None, 1)], "doc_id long, quality int, toxic int"), allowMissingColumns=True)
+    operators = {
+        "op1": lambda d: sharding.shard(d, 5), "op3": lm.score, "op7": mixing.mix, "op8": lambda d: pii.detect(d, pii.Field()), "op9": neardup.near_duplicates, "op10": lambda d: quality.classify(d, labels),
+    }
+    for name, run in operators.items():
+        assert run(strange).count() == n, name
+        assert run(none).count() == 0, name
+    assert {r.doc_id for r in decontam.contaminated(strange, items).collect()} <= {50, 51, 52} and decontam.contaminated(none, items).count() == 0
+
+
+def test_odd_rows_through_every_stage(spark, strange, tmp_path):
+    import corpus_pipeline
+
+    folder = str(tmp_path)
+    spark.createDataFrame([(7, 1, 0), (8, 1, 0), (3, 0, 0), (1, 1, 0), (1, 0, 0), (None, 1, 0)], "doc_id long, quality int, toxic int").withColumn("label", F.lit("clash")).write.parquet(f"{folder}/labels.parquet")
+    spark.createDataFrame([(1, prose(900, 40)), (None, prose(901, 40)), (2, None), (3, "")], "item_id long, text string").withColumn("doc_id", F.lit("clash")).write.parquet(f"{folder}/benchmark.parquet")
+    for name, stage in corpus_pipeline.STAGES:
+        for docs in (strange, strange.limit(0)):
+            out = stage(spark, docs, folder)
+            rows = out.count()
+            assert name == "sharding" or out.columns == docs.columns, name
+            assert rows <= 3 * docs.count(), name
+
+
+def test_odd_pages_through_archives(spark):
+    rows = [(1, "http://a b/\u00e9?x=%20", "<p>1</p>"), (2, None, "<p>1</p>"), (None, "u", "<p>1</p>"), (4, "", None), (4, "", None), (5, "line\nbreak", "\r\n\r\n" * 40_000), (6, "big", "y" * 3_000_000), (7, "big", "y" * 3_000_000)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").withColumns({c: F.lit("clash") for c in ("sha1", "refers_to", "payload_bytes", "_first", "value", "n")})
+    got = warc.archive(pages).collect()
+    assert sorted((str(r.page_id), str(r.url)) for r in got) == sorted((str(i), str(u)) for i, u, _ in rows)
+    kinds = {r.page_id: (r.record_type, r.refers_to, r.payload_bytes) for r in got}
+    assert kinds[2] == ("revisit", 1, 8) and kinds[None] == ("response", None, 8) and kinds[4] == ("response", None, 0) and kinds[7] == ("revisit", 6, 3_000_000)
+
+
 def test_scratch_needs_a_shared_folder(spark):
     assert Scratch(spark, "x").path("y").count("x-") == 1
