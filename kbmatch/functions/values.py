@@ -38,11 +38,12 @@ def parse_value(raw: Column) -> Column:
 def eval_comparison(op: Column, left: Column, right: Column, default_deviation: bool = False) -> Column:
     """Truth of left op right for two parsed values; null where they can't be compared.
 
-    Numbers and truth values compare as numbers (true is 1), versions part by part, texts only for (in)equality. Units
-    must agree where both sides have one. The operator `default` is true for another value, if asked for.
+    Numbers compare as numbers, a truth value with a number only for (in)equality (true is 1), versions part by part, texts
+    only for (in)equality. Units must agree where both sides have one. The operator `default` is true for another value, if asked for.
     """
     versions = (left["kind"] == "version") & (right["kind"] == "version")
     numbers = left["num"].isNotNull() & right["num"].isNotNull() & (left["unit"].isNull() | right["unit"].isNull() | (left["unit"] == right["unit"]))
+    numbers = numbers & (((left["kind"] == "boolean") == (right["kind"] == "boolean")) | op.isin("=", "!="))
     by = lambda a, b: (
         F.when(op == "<", a < b).when(op == "<=", a <= b).when(op == ">", a > b).when(op == ">=", a >= b).when(op == "=", a == b).when(op == "!=", a != b).when((op == "default") & F.lit(default_deviation), a != b)
     )

@@ -61,8 +61,8 @@ compared AS MATERIALIZED (SELECT *, CASE WHEN len(told) > 0 THEN told WHEN regex
 _TRUE = "CASE op WHEN '<' THEN num < told WHEN '<=' THEN num <= told WHEN '>' THEN num > told WHEN '>=' THEN num >= told WHEN '=' THEN num = told WHEN '!=' THEN num <> told ELSE FALSE END"
 #: Distinct pairs with their values, and the pairs for which a comparison is true.
 PAIRS = f"""pairs AS MATERIALIZED (SELECT param, value_raw, {_VALUE} AS num, CASE WHEN value_raw IN ('true', 'false') THEN 'BOOLEAN' ELSE 'NUMERIC' END AS hint FROM (SELECT DISTINCT param, value_raw, value_raw AS v FROM settings) s),
-stated AS MATERIALIZED (SELECT param, article_id, op, {_VALUE} AS told FROM (SELECT param, article_id, o.op AS op, o.value AS v FROM (SELECT param, article_id, unnest(ops) AS o FROM compared) u) w),
-fired AS MATERIALIZED (SELECT DISTINCT p.param, p.value_raw, p.hint, s.article_id FROM pairs p JOIN stated s ON s.param = p.param WHERE {_TRUE})"""
+stated AS MATERIALIZED (SELECT param, article_id, op, v IN ('true', 'false') AS truth, {_VALUE} AS told FROM (SELECT param, article_id, o.op AS op, o.value AS v FROM (SELECT param, article_id, unnest(ops) AS o FROM compared) u) w),
+fired AS MATERIALIZED (SELECT DISTINCT p.param, p.value_raw, p.hint, s.article_id FROM pairs p JOIN stated s ON s.param = p.param WHERE {_TRUE} AND ((p.hint = 'BOOLEAN') = s.truth OR op IN ('=', '!=')))"""
 
 #: Hits of both matchers on all pairs, and their weighted sum.
 SCORED = """near AS MATERIALIZED (SELECT * FROM best WHERE m >= 0.7 * n),
