@@ -21,6 +21,8 @@ WINDOW, STEP = 48, 24
 NARROW, SHORT = ((1, 1, 1), (2, 2, 1), (3, 3, 1), (6, 6, 1), (12, 12, 3)), 24
 #: Least cosine of a candidate; least part of a passage's words in the common subsequence; least part of its answer.
 COSINE, COMMON, ANSWER = 0.35, 0.60, 0.5
+#: Groups of pieces, each with a bound of its own on what a window's words can add; they change the work, not the result.
+GROUPS = 8
 #: Axes of a block's latent space: half as many as pieces, at most RANK, and one more for each piece of which they hold less than HELD.
 RANK, HELD = 128, 0.25
 #: Least length of a window's place, of 1, for its other words to learn from it; least length of what a word learns; slots of the table.
@@ -37,10 +39,10 @@ def _frequencies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         rows += batch.num_rows
         for w in words(batch.column("text")):
-            row = np.repeat(np.arange(w.rows, dtype=np.uint64), w.counts)
-            slot = w.hash >> np.uint64(64 - DF_BITS)
-            once = np.unique((row << np.uint64(DF_BITS)) | slot)
-            counts += np.bincount((once & np.uint64((1 << DF_BITS) - 1)).astype(np.int64), minlength=1 << DF_BITS)
+            slot = (w.hash >> np.uint64(64 - DF_BITS)).astype(np.int64)
+            ends = w.offsets.tolist()
+            for i, j in zip(ends[:-1], ends[1:], strict=True):
+                counts[slot[i:j]] += 1  # reads all, then writes: a slot that comes twice in a text counts once
     if rows:
         blocks = np.split(counts, 16)
         yield pa.RecordBatch.from_arrays([pa.array(np.arange(16)), pa.array(np.full(16, rows)), pa.array([b.tobytes() for b in blocks], pa.binary())], ["block", "rows", "counts"])
@@ -154,19 +156,24 @@ def hold_all(space: Space, texts: list[np.ndarray], idf: np.ndarray) -> None:
         space.axes = np.hstack([space.axes, np.array(more, np.float32).T])
 
 
-def _windows(w, gain: np.ndarray, weight: np.ndarray, width: int, step: int, least: float) -> Iterator[tuple[np.ndarray, ...]]:
+def _windows(w, gains: Iterator[np.ndarray], weight: np.ndarray, width: int, step: int, least: float) -> Iterator[tuple[np.ndarray, ...]]:
     """Windows of every row whose words' gains come to `least` times the window's norm or more: row, start, end, norm; the last one ends with the row.
 
-    `gain` is the most that a word can add, so a window that is left out can't reach `least`.
+    Each of `gains` is the most that a word can add to some of the targets, all of them together to any, so a window that
+    is left out can't reach `least`.
     """
-    gain_sum, all_sum = (np.concatenate([[0.0], np.cumsum(x)]) for x in (gain, weight))
+    all_sum = np.concatenate([[0.0], np.cumsum(weight)])
     made = np.maximum(0, -(-(w.counts - width) // step)) + (w.counts > 0)
     row = np.repeat(np.arange(w.rows), made)
     turn = np.arange(len(row)) - np.repeat(np.cumsum(made) - made, made)
     start = np.maximum(w.offsets[row], np.minimum(w.offsets[row] + turn * step, w.offsets[row + 1] - width))
     end = np.minimum(start + width, w.offsets[row + 1])
     norm = np.sqrt(np.maximum(all_sum[end] - all_sum[start], 1e-12))
-    likely = np.flatnonzero(gain_sum[end] - gain_sum[start] >= (least - 1e-9) * norm)
+    enough, may = (least - 1e-9) * norm, np.zeros(len(row), bool)
+    for gain in gains:
+        gain_sum = np.concatenate([[0.0], np.cumsum(gain)])
+        may |= gain_sum[end] - gain_sum[start] >= enough
+    likely = np.flatnonzero(may)
     for part in np.array_split(likely, max(1, -(-len(likely) // 1024))):
         if len(part):
             yield row[part], start[part], end[part], norm[part]
@@ -208,16 +215,16 @@ def _contexts(space: Space, idf: np.ndarray):
                     continue
                 at, heavy = find(w.hash), idf[w.hash >> np.uint64(64 - DF_BITS)].astype(np.float64)
                 inside, weight = at >= 0, heavy**2
-                for _, start, end, norm in _windows(w, heavy * length[at], weight, WINDOW, WINDOW, CONTEXT):
+                for _, start, end, norm in _windows(w, iter((heavy * length[at],)), weight, WINDOW, WINDOW, CONTEXT):
                     word, window = _words_of(start, end)
                     own = inside[word]
-                    placed = _place(space, w.hash[word[own]], heavy[word[own]], window[own], len(start)) / norm[:, None]
+                    placed = _place(space, at[word[own]], w.hash[word[own]], heavy[word[own]], window[own], len(start)) / norm[:, None]
                     like = ((placed * placed).sum(1) >= CONTEXT**2)[window]  # most windows are like no passage
                     own, word, window = own[like], word[like], window[like]
                     slot = (w.hash[word[~own]] >> np.uint64(64 - FOLD_BITS)).astype(np.int64)
                     pairs = np.unique(slot * len(start) + window[~own])  # a word counts once a window
-                    at, first = np.unique(pairs // len(start), return_index=True)
-                    for k, v in zip(at.tolist(), np.add.reduceat(placed[pairs % len(start)], first, axis=0) if len(pairs) else (), strict=True):
+                    slots, first = np.unique(pairs // len(start), return_index=True)
+                    for k, v in zip(slots.tolist(), np.add.reduceat(placed[pairs % len(start)], first, axis=0) if len(pairs) else (), strict=True):
                         sums[k] = sums[k] + v if k in sums else v
         if sums:
             yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int64()), pa.array([v.astype(np.float32).tobytes() for v in sums.values()], pa.binary())], ["slot", "part"])
@@ -265,11 +272,12 @@ class Passages:
     owner: np.ndarray  # the passage of each piece
 
 
-def _place(space: Space, hashes: np.ndarray, weight: np.ndarray, row: np.ndarray, rows: int) -> np.ndarray:
-    """Sums of the axes of each row's words; a word's weight is idf times the root of its count in the row."""
-    width = max(1, len(space.vocabulary))
-    at = np.minimum(np.searchsorted(space.vocabulary, hashes), width - 1)
-    hit = space.vocabulary[at] == hashes
+def _place(space: Space, at: np.ndarray, hashes: np.ndarray, weight: np.ndarray, row: np.ndarray, rows: int) -> np.ndarray:
+    """Sums of the axes of each row's words; a word's weight is idf times the root of its count in the row.
+
+    `at` is a word's place in the vocabulary, -1 for others.
+    """
+    hit = at >= 0
     out = np.zeros((rows, space.axes.shape[1]), np.float32)
     for some, table, place in ((hit, space.axes, at), (~hit, space.folded, (hashes >> np.uint64(64 - FOLD_BITS)).astype(np.int64))):
         if table is None or not some.any():
@@ -277,9 +285,10 @@ def _place(space: Space, hashes: np.ndarray, weight: np.ndarray, row: np.ndarray
         n = len(table)
         pairs, back = np.unique(row[some] * n + place[some], return_inverse=True)
         x = np.sqrt(np.bincount(back, weight[some] ** 2, len(pairs))).astype(np.float32)
-        owner = pairs // n
-        first = np.flatnonzero(np.concatenate([[True], owner[1:] != owner[:-1]]))
-        out[owner[first]] += np.add.reduceat(table[pairs % n] * x[:, None], first, axis=0)
+        owner, word = pairs // n, pairs % n
+        ends = np.flatnonzero(np.concatenate([[True], owner[1:] != owner[:-1], [True]])).tolist()
+        for a, b in zip(ends[:-1], ends[1:], strict=True):  # a product a row: its words' axes stay in the cache
+            out[owner[a]] += x[a:b] @ table[word[a:b]]
     return out
 
 
@@ -295,7 +304,7 @@ def prepare(rows: list, space: Space, idf: np.ndarray) -> Passages:
         if not len(answer):
             answer = np.unique(own[np.argsort(-weight, kind="stable")[:ANSWER_WORDS]])
         for _, a, b in _pieces(np.array([0, len(own)])):
-            points.append(_place(space, own[a:b], weight[a:b], np.zeros(b - a, np.int64), 1)[0] / np.sqrt((weight[a:b] ** 2).sum()))
+            points.append(_place(space, np.searchsorted(space.vocabulary, own[a:b]), own[a:b], weight[a:b], np.zeros(b - a, np.int64), 1)[0] / np.sqrt((weight[a:b] ** 2).sum()))
             owner.append(len(out.ids))
         out.ids.append(row.item_id)
         out.words.append(own)
@@ -338,20 +347,43 @@ def _match(w_hash: np.ndarray, windows: list[tuple[int, int]], passages: Passage
     return best
 
 
+def _alike(points: np.ndarray, n: int) -> list[np.ndarray]:
+    """The points in at most n groups, each around one that is far from those of the others."""
+    unit = points / np.sqrt((points**2).sum(1, keepdims=True))
+    seeds, near = [0], unit @ unit[0]
+    while len(seeds) < min(n, len(unit)):
+        seeds.append(int(near.argmin()))
+        near = np.maximum(near, unit @ unit[seeds[-1]])
+    group = (unit @ unit[seeds].T).argmax(1)
+    return [points[group == k] for k in range(len(seeds)) if (group == k).any()]
+
+
+def _adds(gains: list[tuple[np.ndarray, np.ndarray]], heavy: np.ndarray, at: np.ndarray, slot: np.ndarray, new: np.ndarray) -> Iterator[np.ndarray]:
+    """The most that each word can add to a group of pieces, group by group; `new` are words that only other contexts place."""
+    for gain, other in gains:
+        add = heavy * gain[at]
+        add[new] = heavy[new] * other[slot[new]]
+        yield add
+
+
 def _searcher(space: Space, idf: np.ndarray, passages: Passages):
     find, folded = _finder(space), np.zeros((1 << FOLD_BITS, 1)) if space.folded is None else space.folded
     filled = np.flatnonzero((folded != 0).any(1))
-    # for each width of windows: step, the pieces that it looks for, their points over what the axes hold of them, and the most that a word can add
+    # for each width of windows: step, the pieces that it looks for, their points over what the axes hold of them, the most that a word can add to each group of them, and slots that add to any
     sizes, searches = np.array([len(x) for x in passages.words])[passages.owner], []
     for least, most, width, step in [(1, sizes.max(), WINDOW, STEP), *((n[0], m - 1, *n[1:]) for n, m in zip(NARROW, [*(x[0] for x in NARROW[1:]), SHORT], strict=True))]:
         some = np.flatnonzero((sizes >= least) & (sizes <= most))
         if len(some):
             points = passages.points[some].astype(np.float32)
             points /= (points**2).sum(1, keepdims=True)
-            gain, other = np.append(np.maximum(space.axes @ points.T, 0).max(1), 0.0), np.zeros(1 << FOLD_BITS)
-            if len(filled):
-                other[filled] = np.maximum(folded[filled].astype(np.float32) @ points.T, 0).max(1)
-            searches.append((width, step, passages.owner[some], points, gain, other))
+            gains, others = [], np.zeros(1 << FOLD_BITS, bool)
+            for own in _alike(points, GROUPS):
+                gain, other = np.append(np.maximum(space.axes @ own.T, 0).max(1), 0.0), np.zeros(1 << FOLD_BITS)
+                if len(filled):
+                    other[filled] = np.maximum(folded[filled].astype(np.float32) @ own.T, 0).max(1)
+                gains.append((gain, other))
+                others |= other > 0
+            searches.append((width, step, passages.owner[some], points, gains, others))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -363,13 +395,14 @@ def _searcher(space: Space, idf: np.ndarray, passages: Passages):
                 heavy = idf[w.hash >> np.uint64(64 - DF_BITS)].astype(np.float64)
                 weight, at, slot = heavy**2, find(w.hash), (w.hash >> np.uint64(64 - FOLD_BITS)).astype(np.int64)
                 found: dict[tuple[int, int], list] = {}
-                for width, step, owner, points, gain, other in searches:
-                    adds = heavy * np.where(at >= 0, gain[at], other[slot])
-                    for row, start, end, norm in _windows(w, adds, weight, width, step, COSINE):
+                for width, step, owner, points, gains, others in searches:
+                    known = (at >= 0) | others[slot]
+                    new = np.flatnonzero(known & (at < 0))
+                    for row, start, end, norm in _windows(w, _adds(gains, heavy, at, slot, new), weight, width, step, COSINE):
                         word, window = _words_of(start, end)
-                        some = (at[word] >= 0) | (other[slot[word]] > 0)
+                        some = known[word]
                         word, window = word[some], window[some]
-                        cosine = _place(space, w.hash[word], heavy[word], window, len(row)) @ points.T / norm[:, None]
+                        cosine = _place(space, at[word], w.hash[word], heavy[word], window, len(row)) @ points.T / norm[:, None]
                         for k, piece in zip(*np.nonzero(cosine >= COSINE), strict=True):
                             own = found.setdefault((int(row[k]), int(owner[piece])), [0.0, set()])
                             own[0] = max(own[0], min(1.0, float(cosine[k, piece])))
