@@ -608,3 +608,20 @@ def test_odd_pages_through_archives(spark):
 
 def test_scratch_needs_a_shared_folder(spark):
     assert Scratch(spark, "x").path("y").count("x-") == 1
+
+
+def test_group_bounds_hold_what_any_window_can_reach():
+    rng = np.random.default_rng(11)
+    hashes = rng.integers(0, 2**63, 400, dtype=np.int64).astype(np.uint64) * np.uint64(2)
+    space = decontam.Space(np.sort(hashes[:300]), np.linalg.qr(rng.standard_normal((300, 20)))[0].astype(np.float32))
+    points = rng.standard_normal((60, 20)).astype(np.float32)
+    at, heavy = decontam._finder(space)(rng.choice(hashes, 5000)), rng.uniform(1, 5, 5000)
+    slot, new = np.zeros(5000, np.int64), np.zeros(0, np.int64)
+    best = (np.append(space.axes, np.zeros((1, 20), np.float32), 0)[at] @ points.T) * heavy[:, None]
+    for n in (1, 8, 60):
+        groups = decontam._alike(points, n)
+        assert sorted(map(tuple, np.concatenate(groups))) == sorted(map(tuple, points))
+        gains = [(np.append(np.maximum(space.axes @ g.T, 0).max(1), 0.0), np.zeros(1 << decontam.FOLD_BITS)) for g in groups]
+        bound = np.array([np.cumsum(a)[48:] - np.cumsum(a)[:-48] for a in decontam._adds(gains, heavy, at, slot, new)]).max(0)
+        true = (np.cumsum(best, 0)[48:] - np.cumsum(best, 0)[:-48]).max(1)
+        assert (bound >= true - 1e-3).all()
