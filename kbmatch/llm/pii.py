@@ -358,9 +358,9 @@ def train(docs: DataFrame) -> Field:
 
 
 def detect(docs: DataFrame, model: Field | None = None) -> DataFrame:
-    """doc_id, counts, digest of the base spans, all spans, their number, and how many the field added; one row per row of docs.
+    """doc_id, counts and digest of the base spans, all spans, their number, and how many the field added; one row per row of docs.
 
-    Counts are of all spans, base and added. Null and empty texts have none. Offsets are code points, ends exclusive.
+    Counts by kind are of base spans, so they do not depend on what was learned; n_found counts all. Null and empty texts have none. Offsets are code points, ends exclusive.
     Texts are searched whole, whatever their length; equal texts get equal spans, repeated rows and a null doc_id keep
     their rows, other columns of docs don't matter, an empty table gives no rows.
     """
@@ -373,7 +373,7 @@ def detect(docs: DataFrame, model: Field | None = None) -> DataFrame:
             for text in batch.column("text").to_pylist():
                 base, spans = find(text or "", model)
                 for kind in KINDS:
-                    out[f"n_{kind}"].append(sum(k == kind for _, k, _ in spans))
+                    out[f"n_{kind}"].append(sum(k == kind for _, k, _ in base))
                 out["base_sha256"].append(hashlib.sha256(spelled(base).encode()).hexdigest())
                 out["spans"].append(spelled(spans))
                 out["n_found"].append(len(spans))

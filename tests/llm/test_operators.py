@@ -1,6 +1,7 @@
 """The training-data operators against brute force, round trips and held-out accuracy, with odd rows."""
 
 import collections
+import hashlib
 import itertools
 import math
 import random
@@ -138,6 +139,18 @@ def test_pii_field_adds(spark, odd, empty, data):
     assert pii.redact("a b@c.de f", pii.base_spans("a b@c.de f")) == "a [email] f"
 
 
+def test_pii_counts_are_of_base_spans(spark):
+    """What the field adds shows in spans and n_found, and changes no count or digest of base spans."""
+    texts = [f"lorem call +1 ({i:03d}) 555-{i * 37 % 10_000:04d} tonight please" for i in range(120)]
+    rows = [(1, "lorem call (017) 555-7713 tonight please"), (2, "lorem call +1 (017) 555-7713 tonight please"), (3, "lorem call (017) 555-7713 tonight please and a@b.cd")]
+    got = {r.doc_id: r for r in pii.detect(spark.createDataFrame(rows, "doc_id long, text string"), pii.fit(texts)).collect()}
+    assert got[1].n_added == 1 and got[1].spans.startswith("phone:")
+    for i, text in rows:
+        base = pii.base_spans(text)
+        assert [got[i][f"n_{k}"] for k in pii.KINDS] == [sum(b == k for _, b, _ in base) for k in pii.KINDS]
+        assert got[i].base_sha256 == hashlib.sha256(pii.spelled(base).encode()).hexdigest() and got[i].n_found == len(base) + got[i].n_added
+
+
 @pytest.mark.parametrize("text", ["1" * 5000 + ".1.1.1", "call 1234.\u00b2 now", "123456\u00b2", "0" * 5000, "+" + "1 " * 4000, "\u0661" * 20 + "@x.yz", "@" * 3000, "9" * 100_000 + " " + "1.2.3.4"])
 def test_pii_of_hostile_texts(text):
     base, spans = pii.find(text, pii.Field())
