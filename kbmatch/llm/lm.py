@@ -23,6 +23,8 @@ CONTEXT = 4_096
 CLASS_BITS, MEMBER_BITS = 14, 15
 #: Rounds of training; each position of every document is stepped on in one of them.
 ROUNDS, MINIBATCH, RATE = 2, 4_096, 0.25
+#: Tokens of a training task, unless cores would lie idle: each sends a whole model, so many small ones would write more than they read.
+SHARE = 2_000_000
 #: Added to each count.
 ADD = 0.1
 _END, _START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
@@ -142,16 +144,36 @@ def _log_softmax(x: np.ndarray) -> np.ndarray:
     return x
 
 
+def _sums_by_slot(rows: np.ndarray, slots: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The slots that occur, in order, and the sum of the rows at each; rows[i % len(rows)] belongs to the i-th slot."""
+    flat = slots.astype(np.uint16).reshape(-1)  # at most 16 bits, which sort by digits
+    order = np.argsort(flat, kind="stable")
+    flat, order = flat[order], order % len(rows)
+    first = np.flatnonzero(np.concatenate([[True], flat[1:] != flat[:-1]]))
+    size = np.diff(np.append(first, len(flat)))
+    out, several = rows[order[first]], np.flatnonzero(size > 1)  # most slots occur once
+    if len(several):
+        ends = np.cumsum(size[several])
+        out[several] = np.add.reduceat(rows[order[np.repeat(size > 1, size)]], ends - size[several])
+    return flat[first].astype(np.int64), out
+
+
 def _step(weights: np.ndarray, squares: np.ndarray, slots: np.ndarray, target: np.ndarray) -> None:
     """One step on a minibatch, with a rate that falls with each weight's own gradients."""
-    gradient = np.exp(_log_softmax(_logits(weights, slots)))
+    gradient = _logits(weights, slots)
+    gradient -= gradient.max(1, keepdims=True)
+    np.exp(gradient, out=gradient)
+    gradient /= gradient.sum(1, keepdims=True)
     gradient[np.arange(len(target)), target] -= 1
-    flat = slots.reshape(-1)
-    order = np.argsort(flat, kind="stable")
-    at, first = np.unique(flat[order], return_index=True)
-    sums = np.add.reduceat(gradient[order % len(target)], first) / 16
-    squares[at] += sums * sums
-    weights[at] -= RATE * sums / np.sqrt(squares[at] + 1e-2)
+    at, sums = _sums_by_slot(gradient, slots)
+    sums /= 16
+    own = squares[at]
+    own += sums * sums
+    squares[at] = own
+    own += np.float32(1e-2)
+    sums *= np.float32(RATE)
+    sums /= np.sqrt(own, out=own)
+    weights[at] -= sums
 
 
 def _trainer(model: Model, vocabulary: Vocabulary, turn: int, parts: int, spread: int):
@@ -219,7 +241,7 @@ def train(scratch: Scratch, docs: DataFrame) -> tuple[Model, Vocabulary, DataFra
 
     Counts are exact and cover every token. In each of ROUNDS rounds every task starts from the common weights,
     steps through its share of the positions of its own documents, and the weights come together as their mean, in two levels of
-    sums by block; so what is gathered grows with the number of tasks.
+    sums by block; so what is gathered grows with the number of tasks, which small partitions share (SHARE).
     """
     counted = docs.select("text").mapInArrow(_count, "h long, g long, c long")
     counts = scratch.keep(counted.groupBy("h").agg(F.min("g").alias("g"), F.sum("c").alias("c")), "counts")
@@ -240,8 +262,9 @@ def train(scratch: Scratch, docs: DataFrame) -> tuple[Model, Vocabulary, DataFra
     order = np.argsort(hashed)
     vocabulary = Vocabulary(hashed[order], c[order], order, sum(r.c for r in sums), sum(r.v for r in sums), other)
     model, parts, spread = Model.new(), 16, 16
+    shares = docs.select("text").coalesce(max(1, docs.sparkSession.sparkContext.defaultParallelism, -(-vocabulary.total // SHARE)))  # all rows, in fewer tasks
     for turn in range(ROUNDS if len(c) else 0):
-        made = docs.select("text").mapInArrow(_trainer(model, vocabulary, turn, parts, spread), "block long, salt long, weight double, bytes binary")
+        made = shares.mapInArrow(_trainer(model, vocabulary, turn, parts, spread), "block long, salt long, weight double, bytes binary")
         some = made.repartition(parts * spread, "block", "salt").mapInArrow(_average, made.schema).withColumn("salt", F.lit(0).cast("long"))
         rows = some.repartition(parts, "block").mapInArrow(_average, made.schema).orderBy("block").collect()
         if rows:

@@ -638,3 +638,45 @@ def test_group_bounds_hold_what_any_window_can_reach():
         bound = np.array([np.cumsum(a)[48:] - np.cumsum(a)[:-48] for a in decontam._adds(gains, heavy, at, slot, new)]).max(0)
         true = (np.cumsum(best, 0)[48:] - np.cumsum(best, 0)[:-48]).max(1)
         assert (bound >= true - 1e-3).all()
+
+
+def test_lm_sums_by_slot_and_steps():
+    """Against plain loops and the step written out: slots that occur once, often and nowhere else."""
+    rng = np.random.default_rng(4)
+    for n, high in ((1, 1), (7, 3), (300, 1 << 15), (300, 40)):
+        rows, slots = rng.standard_normal((n, 32)).astype(np.float32), rng.integers(0, high, (6, n), dtype=np.int32)
+        at, sums = lm._sums_by_slot(rows, slots)
+        true = np.zeros((high, 32))
+        np.add.at(true, slots.reshape(-1), np.tile(rows, (6, 1)))
+        assert at.tolist() == np.unique(slots).tolist() and np.allclose(sums, true[at], atol=1e-3)
+        weights, squares, target = rng.standard_normal((high, 32)).astype(np.float32), np.full((high, 32), 1e-3, np.float32), rng.integers(0, 32, n)
+        logits = weights[slots].sum(0)
+        gradient = np.exp(logits - logits.max(1, keepdims=True))
+        gradient = gradient / gradient.sum(1, keepdims=True) - np.eye(32)[target]
+        total = np.zeros((high, 32))
+        np.add.at(total, slots.reshape(-1), np.tile(gradient, (6, 1)))
+        after, sq = weights.copy(), squares.copy()
+        lm._step(after, sq, slots, target)
+        assert np.allclose(after, weights - lm.RATE * (total / 16) / np.sqrt(1e-3 + (total / 16) ** 2 + 1e-2), atol=1e-3) and np.allclose(sq, 1e-3 + (total / 16) ** 2, atol=1e-3)
+
+
+def test_lm_small_partitions_share_a_training_task(spark, data, monkeypatch):
+    """A model a task is sent: many small partitions may not write more models than cores or shares of tokens."""
+    rows = table(spark, data, "documents").select("doc_id", "text").repartition(60).withColumn("held_out", F.lit(False))
+    trainer = lm._trainer
+
+    def counted(*a):
+        run = trainer(*a)
+
+        def counting(batches):
+            for out in run(batches):
+                into.add(1)
+                yield out
+
+        return counting
+
+    into = spark.sparkContext.accumulator(0)
+    monkeypatch.setattr(lm, "_trainer", counted)
+    _, vocabulary, counts = lm.train(Scratch(spark, "lm"), rows)
+    assert 0 < into.value <= lm.ROUNDS * max(spark.sparkContext.defaultParallelism, -(-vocabulary.total // lm.SHARE))
+    assert vocabulary.total == sum(len(words(r.text)) + 1 for r in rows.collect()) == counts.agg(F.sum("c")).first()[0]
