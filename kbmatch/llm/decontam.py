@@ -27,8 +27,8 @@ GROUPS = 8
 RANK, HELD = 128, 0.25
 #: Least length of a window's place, of 1, for its other words to learn from it; least length of what a word learns; slots of the table.
 CONTEXT, LEARNED, FOLD_BITS = 0.3, 0.15, 16
-#: Tasks of a pass over a block's passages; each sends the vocabulary times the rank to the driver.
-PARTS = 8
+#: Tasks of a pass over a block's passages; ranges of the vocabulary by which their sums come together.
+PARTS, RANGES = 8, 16
 #: Words of a passage without a stated answer that stand for one: its rarest.
 ANSWER_WORDS = 8
 
@@ -85,15 +85,20 @@ def _count_pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
 
 @dataclass
 class Space:
-    """Latent axes: a row of `axes` for each word of the passages, and rows by hash slot for words that documents use in their contexts."""
+    """Latent axes: a row of `axes` for each word of the passages, and rows of `folded` for words that documents use in their contexts."""
 
     vocabulary: np.ndarray  # sorted hashes
     axes: np.ndarray
-    folded: np.ndarray | None = None
+    folded: np.ndarray | None = None  # of the hash slots that have a place, in order
+    spot: np.ndarray | None = None  # the row of each slot in `folded`, -1 for others
+
+    def __post_init__(self) -> None:
+        if self.folded is None:
+            self.folded, self.spot = np.zeros((0, self.axes.shape[1]), np.float16), np.full(1 << FOLD_BITS, -1, np.int32)
 
 
 def _sketch(vocabulary: np.ndarray, idf: np.ndarray, guess: np.ndarray):
-    """One pass of the range finder: A'(A guess) summed over the pieces of a task's passages, for A their TF-IDF rows."""
+    """One pass of the range finder: A'(A guess) summed over the pieces of a task's passages, for A their TF-IDF rows; by range of words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros((len(vocabulary), guess.shape[1]))
@@ -106,11 +111,23 @@ def _sketch(vocabulary: np.ndarray, idf: np.ndarray, guess: np.ndarray):
                     x = np.sqrt(np.bincount(back, weight[a:b] ** 2))
                     x /= np.sqrt((x * x).sum())
                     total[ids] += np.outer(x, x @ guess[ids])
-        yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], ["part"])
+        some = [(k, x.tobytes()) for k, x in enumerate(np.array_split(total, RANGES)) if x.any()]
+        if some:
+            yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in some], pa.int64()), pa.array([x for _, x in some], pa.binary())], ["range", "part"])
 
     return run
 
 
+def _sum_ranges(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    sums: dict[int, np.ndarray] = {}
+    for batch in batches:
+        for k, raw in zip(batch.column("range").to_pylist(), batch.column("part"), strict=True):
+            v = np.frombuffer(raw.as_buffer())
+            sums[k] = sums[k] + v if k in sums else v
+    for k, v in sums.items():
+        yield pa.RecordBatch.from_arrays([pa.array([k], pa.int64()), pa.array([v.tobytes()], pa.binary())], ["range", "part"])
+
+
 def pieces_of(passages: DataFrame) -> int:
     return passages.select("text").mapInArrow(_count_pieces, "n long").agg(F.sum("n").alias("n")).first().n or 0
 
@@ -118,8 +135,8 @@ def pieces_of(passages: DataFrame) -> int:
 def latent_space(passages: DataFrame, idf: np.ndarray, passes: int = 3) -> Space:
     """Axes of the TF-IDF matrix of the passages' pieces by randomised subspace iteration, fewer than pieces.
 
-    Every pass multiplies on the workers and sums the parts on the driver; the parts' size is the passages'
-    vocabulary times the rank. The axes are orthonormal and sorted by singular value.
+    Every pass multiplies and sums on the workers; the driver gets one matrix, of the passages' vocabulary times the
+    rank. The axes are orthonormal and sorted by singular value.
     """
     hashed = passages.select("text").mapInArrow(lambda it: (pa.RecordBatch.from_arrays([pa.array(np.unique(w.hash).view(np.int64))], ["h"]) for b in it for w in words(b.column("text"))), "h long").distinct().toPandas()["h"]
     vocabulary = np.sort(hashed.to_numpy(np.int64).view(np.uint64))
@@ -127,8 +144,11 @@ def latent_space(passages: DataFrame, idf: np.ndarray, passes: int = 3) -> Space
     guess = np.random.default_rng(5).standard_normal((len(vocabulary), rank))
     singular = np.ones(rank)
     for _ in range(passes if len(vocabulary) else 0):
-        parts = passages.select("text").coalesce(PARTS).mapInArrow(_sketch(vocabulary, idf, guess), "part binary").collect()
-        total = sum(np.frombuffer(p.part).reshape(len(vocabulary), rank) for p in parts)
+        made = passages.select("text").coalesce(PARTS).mapInArrow(_sketch(vocabulary, idf, guess), "range long, part binary")
+        total = np.zeros((len(vocabulary), rank))
+        ranges = np.array_split(total, RANGES)  # views
+        for p in made.repartition("range").mapInArrow(_sum_ranges, made.schema).collect():
+            ranges[p.range][:] = np.frombuffer(p.part).reshape(ranges[p.range].shape)
         guess, triangle = np.linalg.qr(total)
         left, singular, _ = np.linalg.svd(triangle)
         guess = guess @ left
@@ -202,8 +222,11 @@ def _finder(space: Space):
     return look
 
 
-def _contexts(space: Space, idf: np.ndarray):
-    """For words that no passage holds: sums of the places of the windows that they stand in, by hash slot; one set of rows a task."""
+def _contexts(space: Space, idf: np.ndarray, texts: np.ndarray):
+    """For words that no passage holds: sums of the places of the windows that they stand in, by hash slot; one set of rows a task.
+
+    Then the means by slot, `texts` being the number of texts of each; those that tell too little are left where they are.
+    """
     find, rank = _finder(space), space.axes.shape[1]
     length = np.append(np.sqrt((space.axes.astype(np.float64) ** 2).sum(1)), 0.0)
 
@@ -235,8 +258,15 @@ def _contexts(space: Space, idf: np.ndarray):
             for k, raw in zip(batch.column("slot").to_pylist(), batch.column("part"), strict=True):
                 v = np.frombuffer(raw.as_buffer(), np.float32)
                 sums[k] = sums[k] + v if k in sums else v
-        if sums:
-            yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int64()), pa.array([v.astype(np.float16).tobytes() for v in sums.values()], pa.binary())], ["slot", "part"])
+        means = {}
+        for k, v in sums.items():
+            n = texts[k]
+            if n >= 1.5:
+                mean = v.astype(np.float16).astype(np.float64) * ((n - 1) / n) / n
+                if (mean * mean).sum() >= LEARNED**2:
+                    means[k] = mean.astype(np.float16).tobytes()
+        if means:
+            yield pa.RecordBatch.from_arrays([pa.array(list(means), pa.int64()), pa.array(list(means.values()), pa.binary())], ["slot", "part"])
 
     return run, add, rank
 
@@ -248,17 +278,13 @@ def fold_in(space: Space, docs: DataFrame, idf: np.ndarray, rows: int) -> None:
     anywhere has its sum divided by all the texts that hold it, and comes near the origin. One text alone tells nothing.
     The table's size is fixed by the slots, whatever the number of documents.
     """
-    run, add, rank = _contexts(space, idf)
-    parts = docs.select(F.lower("text").alias("text")).mapInArrow(run, "slot long, part binary").repartition(16, "slot").mapInArrow(add, "slot long, part binary").collect()
     held = (rows + 1) / np.exp(idf.astype(np.float64) - 1) - 1  # texts by slot of the frequency table
     texts = held.reshape(1 << FOLD_BITS, -1).max(1)  # FOLD_BITS leads DF_BITS: the most frequent of the words that share a slot
-    space.folded = np.zeros((1 << FOLD_BITS, rank), np.float16)
-    for r in parts:
-        n = texts[r.slot]
-        if n >= 1.5:
-            mean = np.frombuffer(r.part, np.float16).astype(np.float64) * ((n - 1) / n) / n
-            if (mean * mean).sum() >= LEARNED**2:
-                space.folded[r.slot] = mean
+    run, add, rank = _contexts(space, idf, texts)
+    parts = docs.select(F.lower("text").alias("text")).mapInArrow(run, "slot long, part binary").repartition(16, "slot").mapInArrow(add, "slot long, part binary").collect()
+    placed = [(r.slot, row) for r in sorted(parts, key=lambda r: r.slot) for row in [np.frombuffer(r.part, np.float16)] if row.any()]
+    space.folded = np.array([row for _, row in placed], np.float16).reshape(len(placed), rank)
+    space.spot[[slot for slot, _ in placed]] = np.arange(len(placed))
 
 
 @dataclass
@@ -277,10 +303,10 @@ def _place(space: Space, at: np.ndarray, hashes: np.ndarray, weight: np.ndarray,
 
     `at` is a word's place in the vocabulary, -1 for others.
     """
-    hit = at >= 0
+    hit, spot = at >= 0, space.spot[(hashes >> np.uint64(64 - FOLD_BITS)).astype(np.int64)].astype(np.int64)
     out = np.zeros((rows, space.axes.shape[1]), np.float32)
-    for some, table, place in ((hit, space.axes, at), (~hit, space.folded, (hashes >> np.uint64(64 - FOLD_BITS)).astype(np.int64))):
-        if table is None or not some.any():
+    for some, table, place in ((hit, space.axes, at), (~hit & (spot >= 0), space.folded, spot)):
+        if not some.any():
             continue
         n = len(table)
         pairs, back = np.unique(row[some] * n + place[some], return_inverse=True)
@@ -358,32 +384,30 @@ def _alike(points: np.ndarray, n: int) -> list[np.ndarray]:
     return [points[group == k] for k in range(len(seeds)) if (group == k).any()]
 
 
-def _adds(gains: list[tuple[np.ndarray, np.ndarray]], heavy: np.ndarray, at: np.ndarray, slot: np.ndarray, new: np.ndarray) -> Iterator[np.ndarray]:
+def _adds(gains: list[tuple[np.ndarray, np.ndarray]], heavy: np.ndarray, at: np.ndarray, spot: np.ndarray, new: np.ndarray) -> Iterator[np.ndarray]:
     """The most that each word can add to a group of pieces, group by group; `new` are words that only other contexts place."""
     for gain, other in gains:
         add = heavy * gain[at]
-        add[new] = heavy[new] * other[slot[new]]
+        add[new] = heavy[new] * other[spot[new]]
         yield add
 
 
 def _searcher(space: Space, idf: np.ndarray, passages: Passages):
-    find, folded = _finder(space), np.zeros((1 << FOLD_BITS, 1)) if space.folded is None else space.folded
-    filled = np.flatnonzero((folded != 0).any(1))
-    # for each width of windows: step, the pieces that it looks for, their points over what the axes hold of them, the most that a word can add to each group of them, and slots that add to any
+    find, folded = _finder(space), space.folded.astype(np.float32)
+    # for each width of windows: step, the pieces that it looks for, their points over what the axes hold of them, the most that a word can add to each group of them, and rows of `folded` that add to any
     sizes, searches = np.array([len(x) for x in passages.words])[passages.owner], []
     for least, most, width, step in [(1, sizes.max(), WINDOW, STEP), *((n[0], m - 1, *n[1:]) for n, m in zip(NARROW, [*(x[0] for x in NARROW[1:]), SHORT], strict=True))]:
         some = np.flatnonzero((sizes >= least) & (sizes <= most))
         if len(some):
             points = passages.points[some].astype(np.float32)
             points /= (points**2).sum(1, keepdims=True)
-            gains, others = [], np.zeros(1 << FOLD_BITS, bool)
+            gains, others = [], np.zeros(len(folded) + 1, bool)  # the last one is for words without a row
             for own in _alike(points, GROUPS):
-                gain, other = np.append(np.maximum(space.axes @ own.T, 0).max(1), 0.0), np.zeros(1 << FOLD_BITS)
-                if len(filled):
-                    other[filled] = np.maximum(folded[filled].astype(np.float32) @ own.T, 0).max(1)
+                gain, other = np.append(np.maximum(space.axes @ own.T, 0).max(1), 0.0), np.append(np.maximum(folded @ own.T, 0).max(1), 0.0)
                 gains.append((gain, other))
                 others |= other > 0
             searches.append((width, step, passages.owner[some], points, gains, others))
+    del folded
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -393,12 +417,12 @@ def _searcher(space: Space, idf: np.ndarray, passages: Passages):
                 if not len(w.hash):
                     continue
                 heavy = idf[w.hash >> np.uint64(64 - DF_BITS)].astype(np.float64)
-                weight, at, slot = heavy**2, find(w.hash), (w.hash >> np.uint64(64 - FOLD_BITS)).astype(np.int64)
+                weight, at, spot = heavy**2, find(w.hash), space.spot[(w.hash >> np.uint64(64 - FOLD_BITS)).astype(np.int64)]
                 found: dict[tuple[int, int], list] = {}
                 for width, step, owner, points, gains, others in searches:
-                    known = (at >= 0) | others[slot]
+                    known = (at >= 0) | others[spot]
                     new = np.flatnonzero(known & (at < 0))
-                    for row, start, end, norm in _windows(w, _adds(gains, heavy, at, slot, new), weight, width, step, COSINE):
+                    for row, start, end, norm in _windows(w, _adds(gains, heavy, at, spot, new), weight, width, step, COSINE):
                         word, window = _words_of(start, end)
                         some = known[word]
                         word, window = word[some], window[some]

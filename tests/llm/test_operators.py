@@ -680,3 +680,24 @@ def test_lm_small_partitions_share_a_training_task(spark, data, monkeypatch):
     _, vocabulary, counts = lm.train(Scratch(spark, "lm"), rows)
     assert 0 < into.value <= lm.ROUNDS * max(spark.sparkContext.defaultParallelism, -(-vocabulary.total // lm.SHARE))
     assert vocabulary.total == sum(len(words(r.text)) + 1 for r in rows.collect()) == counts.agg(F.sum("c")).first()[0]
+
+
+def test_decontamination_keeps_the_driver_small(spark, data):
+    """Only slots that have a place come to the driver and go out to the search; sums of a pass come together on the workers."""
+    from pyspark import cloudpickle
+
+    docs, items = table(spark, data, "documents"), table(spark, data, "benchmark").select("item_id", F.lower("text").alias("text"), F.lit(None).cast("string").alias("answer"))
+    idf, rows = decontam.inverse_frequencies(docs)
+    space, held = decontam.latent_space(items, idf), items.collect()
+    passages = decontam.prepare(held, space, idf)
+    decontam.fold_in(space, docs, idf, rows)
+    assert len(space.folded) == (space.spot >= 0).sum() and sorted(space.spot[space.spot >= 0]) == list(range(len(space.folded)))
+    assert ((space.folded.astype(float) ** 2).sum(1) >= 0.99 * decontam.LEARNED**2).all()
+    assert len(cloudpickle.dumps(decontam._searcher(space, idf, passages))) < 6_000_000
+    guess = np.random.default_rng(1).standard_normal((len(space.vocabulary), 4))
+    run = decontam._sketch(space.vocabulary, idf, guess)
+    batches = [pa.RecordBatch.from_arrays([pa.array([r.text for r in held[i::3]])], ["text"]) for i in range(3)]
+    whole, parts = list(run(iter(batches))), [x for b in batches for x in run(iter([b]))]
+    once = {x.column("range")[i].as_py(): np.frombuffer(x.column("part")[i].as_py()) for x in whole for i in range(x.num_rows)}
+    summed = {x.column("range")[0].as_py(): np.frombuffer(x.column("part")[0].as_py()) for x in decontam._sum_ranges(iter(parts))}
+    assert once.keys() == summed.keys() and all(np.allclose(once[k], summed[k]) for k in once)
