@@ -36,15 +36,17 @@ def forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(ids[away]), pa.array(ids[label[away]])], ["u", "v"])
 
 
-def components(scratch: Scratch, edges: DataFrame, most_rounds: int = 60) -> DataFrame:
+def components(scratch: Scratch, edges: DataFrame, most_rounds: int = 60, contracted: bool = False) -> DataFrame:
     """(id, label) of every id in the edges (a, b); label is the smallest id that can be reached.
 
-    Batches are first contracted where they lie. Then large stars and small stars alternate: every node points its
+    Batches are first contracted where they lie, unless they come `contracted` from Python: a second Python step in a
+    stage doubles its workers, and each holds its memory. Then large stars and small stars alternate: every node points its
     larger, then its smaller neighbours at the smallest one, until nothing changes. A round is a minimum per node,
     taken partly before the shuffle, and a join that may be split on hubs; no adjacency list is gathered. Each
     round is a table in the shared folder.
     """
-    stars = edges.select(F.col("a").cast("long").alias("u"), F.col("b").cast("long").alias("v")).where("u <> v").mapInArrow(forest, "u long, v long")
+    stars = edges.select(F.col("a").cast("long").alias("u"), F.col("b").cast("long").alias("v")).where("u <> v")
+    stars = stars if contracted else stars.mapInArrow(forest, "u long, v long")
     now, mark = scratch.keep(stars.distinct(), "edges"), None
     for _ in range(most_rounds):
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))

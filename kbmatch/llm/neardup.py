@@ -238,7 +238,7 @@ def near_duplicates(docs: DataFrame, scratch: Scratch | None = None, region: int
     rows = classes.select("id", "n", "signature").mapInArrow(_orders, ORDERED)
     run = rows.repartitionByRange("bucket", "deep", "id").sortWithinPartitions("bucket", "deep", "id")
     near = run.mapInArrow(_candidates, "u long, v long").select(F.col("u").alias("a"), F.col("v").alias("b"))
-    regions = scratch.keep(components(scratch, near), "regions")
+    regions = scratch.keep(components(scratch, near, contracted=True), "regions")
     sets = _sets_of(docs, regions).join(regions.select("id", F.col("label").alias("region")), "id")
     sizes = regions.join(classes.select("id", "n"), "id").groupBy(F.col("label").alias("region")).agg(F.sum("n").alias("size"))
     large = scratch.keep(sizes.where(F.col("size") > region).select("region"), "large")

@@ -701,3 +701,17 @@ def test_decontamination_keeps_the_driver_small(spark, data):
     once = {x.column("range")[i].as_py(): np.frombuffer(x.column("part")[i].as_py()) for x in whole for i in range(x.num_rows)}
     summed = {x.column("range")[0].as_py(): np.frombuffer(x.column("part")[0].as_py()) for x in decontam._sum_ranges(iter(parts))}
     assert once.keys() == summed.keys() and all(np.allclose(once[k], summed[k]) for k in once)
+
+
+def test_neardup_edges_take_one_python_step_a_stage(spark, data, monkeypatch):
+    """Each Python step of a stage has workers of its own, which stay and hold their memory beside the executor's."""
+    keep, plans = Scratch.keep, {}
+
+    def kept(self, frame, name):
+        plans.setdefault(name, frame._jdf.queryExecution().executedPlan().toString())
+        return keep(self, frame, name)
+
+    monkeypatch.setattr(Scratch, "keep", kept)
+    assert neardup.near_duplicates(table(spark, data, "documents")).where("component_id <> doc_id").count() > 0
+    stages = re.split(r"\n.*Exchange.*", plans["edges"])  # the plan is one line of steps
+    assert len(stages) > 2 and [s.count("MapInArrow") for s in stages if "InArrow" in s] == [1] * sum("InArrow" in s for s in stages)
