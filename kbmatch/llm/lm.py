@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -25,6 +26,10 @@ CLASS_BITS, MEMBER_BITS = 14, 15
 ROUNDS, MINIBATCH, RATE = 2, 4_096, 0.25
 #: Tokens of a training task, unless cores would lie idle: each sends a whole model, so many small ones would write more than they read.
 SHARE = 2_000_000
+#: Leading bits of a hash by which the head is looked up; slots of a minibatch that occur more often than MANY are summed one by one.
+BUCKET_BITS, MANY = 18, 32
+#: Widest range of logits, in natural logarithms, that one shift keeps within single precision.
+RANGE = 60
 #: Added to each count.
 ADD = 0.1
 _END, _START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
@@ -97,11 +102,20 @@ class Vocabulary:
 
     def look(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Rank and count; rank is past the head's end for other words."""
-        if not len(self.hash):
-            return np.full(len(h), HEAD), np.zeros(len(h), np.int64)
-        at = np.minimum(np.searchsorted(self.hash, h), len(self.hash) - 1)
-        hit = self.hash[at] == h
-        return np.where(hit, self.rank[at], HEAD), np.where(hit, self.count[at], 0)
+        first, hashed, rank, count = self._buckets
+        at = first[h >> np.uint64(64 - BUCKET_BITS)]
+        below = np.flatnonzero(hashed[at] < h)
+        while len(below):  # a bucket holds few words
+            at[below] += 1
+            below = below[hashed[at[below]] < h[below]]
+        hit = hashed[at] == h
+        return np.where(hit, rank[at], HEAD), np.where(hit, count[at], 0)
+
+    @cached_property
+    def _buckets(self) -> tuple[np.ndarray, ...]:
+        """Where each bucket of leading bits starts in the head, and the head with an end that is no word; made where it is used."""
+        first = np.searchsorted(self.hash, np.arange(1 << BUCKET_BITS, dtype=np.uint64) << np.uint64(64 - BUCKET_BITS))
+        return first, np.append(self.hash, ~np.uint64(0)), np.append(self.rank, HEAD), np.append(self.count, 0)
 
 
 @dataclass
@@ -114,15 +128,13 @@ class Model:
         return cls(np.zeros((1 << CLASS_BITS, _ALL), np.float32), np.zeros((1 << MEMBER_BITS, MEMBERS), np.float32))
 
 
-def _contexts(t: Tokens, rank: np.ndarray) -> np.ndarray:
-    """Hashed features of every position: the word before, the two before, skips of one and two words, and a constant."""
-    sign = np.where(rank < CONTEXT, t.hash, mix(t.group.astype(np.uint64) + np.uint64(77)))
-    row = np.repeat(np.arange(len(t.offsets) - 1), np.diff(t.offsets))
-    back = np.arange(len(sign)) - t.offsets[row]
-    before = lambda k: np.where(back >= k, np.roll(sign, k), _START)
+def _contexts(t: Tokens, rank: np.ndarray, place: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """Hashed features of the positions `at`: the word before, the two before, skips of one and two words, and a constant; `place` is every position's place in its row."""
+    sign = np.where(rank < CONTEXT, t.hash, mix(np.arange(OTHERS, dtype=np.uint64) + np.uint64(77))[t.group])
+    before = lambda k: np.where(place[at] >= k, sign[np.maximum(at - k, 0)], _START)
     one, two, three = before(1), before(2), before(3)
     u = np.uint64
-    return np.stack([np.full(len(sign), mix(u(5) + np.zeros(1, u))[0]), mix(one + u(1)), mix(two + u(2)), mix(three + u(3)), mix(one * u(3) + two + u(4)), mix(one * u(5) + three + u(6))])
+    return np.stack([np.full(len(at), mix(u(5) + np.zeros(1, u))[0]), mix(one + u(1)), mix(two + u(2)), mix(three + u(3)), mix(one * u(3) + two + u(4)), mix(one * u(5) + three + u(6))])
 
 
 def _slots(features: np.ndarray, klass: np.ndarray | None) -> np.ndarray:
@@ -132,48 +144,64 @@ def _slots(features: np.ndarray, klass: np.ndarray | None) -> np.ndarray:
 
 
 def _logits(weights: np.ndarray, slots: np.ndarray) -> np.ndarray:
-    out = weights[slots[0]]
+    out = np.take(weights, slots[0], axis=0)
     for s in slots[1:]:
-        out += weights[s]
+        out += np.take(weights, s, axis=0)
     return out
 
 
-def _log_softmax(x: np.ndarray) -> np.ndarray:
-    x -= x.max(1, keepdims=True)
-    x -= np.log(np.exp(x).sum(1, keepdims=True))
-    return x
+def _exp(x: np.ndarray) -> np.ndarray:
+    """exp of the rows, in place, each less a shift that keeps it in range: one for all rows where that does; then their sums."""
+    most = x.max(initial=-np.inf)
+    x -= most if most - x.min(initial=np.inf) <= RANGE else x.max(1, keepdims=True)
+    np.exp(x, out=x)
+    return x @ np.ones(x.shape[1], x.dtype)
+
+
+def _log_probabilities(logits: np.ndarray, target: np.ndarray) -> np.ndarray:
+    """The log of each row's softmax at its target."""
+    own = logits[np.arange(len(target)), target]
+    most = logits.max(1)
+    logits -= most[:, None]
+    np.exp(logits, out=logits)
+    return own - most - np.log(logits @ np.ones(logits.shape[1], logits.dtype))
 
 
 def _sums_by_slot(rows: np.ndarray, slots: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The slots that occur, in order, and the sum of the rows at each; rows[i % len(rows)] belongs to the i-th slot."""
+    """The slots that occur, in order, and the sum of the rows at each; rows[i % len(rows)] belongs to the i-th slot.
+
+    Most slots occur once. The second rows of all others are added at once, then the third ones and so on.
+    """
     flat = slots.astype(np.uint16).reshape(-1)  # at most 16 bits, which sort by digits
     order = np.argsort(flat, kind="stable")
     flat, order = flat[order], order % len(rows)
     first = np.flatnonzero(np.concatenate([[True], flat[1:] != flat[:-1]]))
     size = np.diff(np.append(first, len(flat)))
-    out, several = rows[order[first]], np.flatnonzero(size > 1)  # most slots occur once
-    if len(several):
-        ends = np.cumsum(size[several])
-        out[several] = np.add.reduceat(rows[order[np.repeat(size > 1, size)]], ends - size[several])
+    out = np.take(rows, order[first], axis=0)
+    more, k = np.flatnonzero((size > 1) & (size <= MANY)), 1
+    while len(more):
+        out[more] += np.take(rows, order[first[more] + k], axis=0)
+        k += 1
+        more = more[size[more] > k]
+    for i in np.flatnonzero(size > MANY).tolist():
+        out[i] = np.ones(size[i], rows.dtype) @ np.take(rows, order[first[i] : first[i] + size[i]], axis=0)
     return flat[first].astype(np.int64), out
 
 
 def _step(weights: np.ndarray, squares: np.ndarray, slots: np.ndarray, target: np.ndarray) -> None:
     """One step on a minibatch, with a rate that falls with each weight's own gradients."""
     gradient = _logits(weights, slots)
-    gradient -= gradient.max(1, keepdims=True)
-    np.exp(gradient, out=gradient)
-    gradient /= gradient.sum(1, keepdims=True)
+    gradient *= (1 / _exp(gradient))[:, None]
     gradient[np.arange(len(target)), target] -= 1
     at, sums = _sums_by_slot(gradient, slots)
     sums /= 16
-    own = squares[at]
+    own = np.take(squares, at, axis=0)
     own += sums * sums
     squares[at] = own
     own += np.float32(1e-2)
     sums *= np.float32(RATE)
     sums /= np.sqrt(own, out=own)
-    weights[at] -= sums
+    weights[at] = np.subtract(np.take(weights, at, axis=0), sums, out=sums)
 
 
 def _trainer(model: Model, vocabulary: Vocabulary, turn: int, parts: int, spread: int):
@@ -200,7 +228,7 @@ def _trainer(model: Model, vocabulary: Vocabulary, turn: int, parts: int, spread
                 length = np.repeat(np.diff(t.offsets), np.diff(t.offsets))
                 place = np.arange(len(rank)) - np.repeat(t.offsets[:-1], np.diff(t.offsets))
                 at = np.flatnonzero(mix(place.astype(np.uint64) * np.uint64(31) + length.astype(np.uint64)) % np.uint64(ROUNDS) == turn)
-                features = _contexts(t, rank)[:, at]
+                features = _contexts(t, rank, place, at)
                 held.append((features, np.where(rank[at] < CLASSES * MEMBERS, rank[at] // MEMBERS, CLASSES + t.group[at]), rank[at] % MEMBERS))
                 size += len(at)
                 seen += len(at)
@@ -283,18 +311,17 @@ def _scorer(model: Model, vocabulary: Vocabulary):
             for w in words(batch.column("text")):
                 t = tokens(w)
                 rank, count = vocabulary.look(t.hash)
-                features = _contexts(t, rank)
+                every = np.arange(len(rank))
+                features = _contexts(t, rank, every - np.repeat(t.offsets[:-1], np.diff(t.offsets)), every)
                 soft = rank < CLASSES * MEMBERS
                 klass = np.where(soft, rank // MEMBERS, CLASSES + t.group)
                 log = np.zeros(len(rank))
                 for a in range(0, len(rank), 8192):
                     b = slice(a, a + 8192)
-                    some = np.arange(len(rank[b]))
-                    log[b] = _log_softmax(_logits(model.by_class, _slots(features[:, b], None)))[some, klass[b]]
+                    log[b] = _log_probabilities(_logits(model.by_class, _slots(features[:, b], None)), klass[b])
                     at = np.flatnonzero(soft[b])
                     if len(at):
-                        inner = _log_softmax(_logits(model.by_member, _slots(features[:, b][:, at], klass[b][at])))
-                        log[a + at] += inner[np.arange(len(at)), rank[b][at] % MEMBERS]
+                        log[a + at] += _log_probabilities(_logits(model.by_member, _slots(features[:, b][:, at], klass[b][at])), rank[b][at] % MEMBERS)
                 log /= np.log(10)
                 head = rank < HEAD
                 counted = np.where(head, np.log10(count + ADD), 0.0)  # a rare word's own count comes from the join

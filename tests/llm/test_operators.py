@@ -6,6 +6,7 @@ import itertools
 import math
 import random
 import re
+import time
 import zlib
 
 import numpy as np
@@ -715,3 +716,59 @@ def test_neardup_edges_take_one_python_step_a_stage(spark, data, monkeypatch):
     assert neardup.near_duplicates(table(spark, data, "documents")).where("component_id <> doc_id").count() > 0
     stages = re.split(r"\n.*Exchange.*", plans["edges"])  # the plan is one line of steps
     assert len(stages) > 2 and [s.count("MapInArrow") for s in stages if "InArrow" in s] == [1] * sum("InArrow" in s for s in stages)
+
+
+def test_lm_looks_words_up_as_a_table_does():
+    """Heads of any size, words that crowd one bucket, the least and the largest hash."""
+    rng = np.random.default_rng(6)
+    for own in ([], [0], [2**64 - 1], rng.integers(0, 2**63, 5_000), [*range(300), 2**64 - 1, *range(2**63, 2**63 + 50)]):
+        hashed = np.unique(np.array(list(own), np.uint64))
+        count, rank = rng.integers(1, 99, len(hashed)), rng.permutation(len(hashed))
+        known = {h: (r, c) for h, r, c in zip(hashed.tolist(), rank.tolist(), count.tolist(), strict=True)}
+        asked = np.concatenate([hashed, hashed + np.uint64(1), rng.integers(0, 2**63, 500).astype(np.uint64), np.array([0, 2**64 - 1], np.uint64)])
+        got = lm.Vocabulary(hashed, count, rank, 0, 0, np.zeros(1)).look(asked)
+        assert list(zip(*(x.tolist() for x in got), strict=True)) == [known.get(h, (lm.HEAD, 0)) for h in asked.tolist()]
+
+
+def test_lm_probabilities_of_any_range():
+    """Narrow logits, which share a shift, and wide ones: against double precision."""
+    rng = np.random.default_rng(8)
+    for scale in (0.0, 1.0, 10.0, 1e3, 1e6):
+        logits, target = (rng.standard_normal((200, 32)) * scale).astype(np.float32), rng.integers(0, 32, 200)
+        true = logits.astype(np.float64) - logits.max(1, keepdims=True)
+        true -= np.log(np.exp(true).sum(1, keepdims=True))
+        assert np.allclose(lm._log_probabilities(logits.copy(), target), true[np.arange(200), target], rtol=1e-5, atol=1e-5)
+        shares = logits.copy()
+        shares /= lm._exp(shares)[:, None]
+        assert np.allclose(shares, np.exp(true), atol=1e-5)
+
+
+def test_lm_work_of_a_minibatch():
+    """CPU time of sums by slot, gathers and lookups against their plain forms, which took most of a training task."""
+
+    def least(f):
+        times = []
+        for _ in range(9):
+            began = time.thread_time()
+            f()
+            times.append(time.thread_time() - began)
+        return min(times)
+
+    rng, n = np.random.default_rng(9), lm.MINIBATCH
+    rows, weights = rng.standard_normal((n, 32)).astype(np.float32), rng.standard_normal((1 << lm.CLASS_BITS, 32)).astype(np.float32)
+    slots = np.concatenate([np.full((1, n), 7), rng.zipf(1.3, (3, n)) * 7919 % (1 << lm.CLASS_BITS), rng.integers(0, 1 << lm.CLASS_BITS, (2, n))]).astype(np.int32)
+
+    def plain():
+        out = weights[slots[0]]
+        for s in slots[1:]:
+            out += weights[s]
+        flat = slots.astype(np.uint16).reshape(-1)
+        order = np.argsort(flat, kind="stable")
+        first = np.flatnonzero(np.diff(flat[order], prepend=-1))
+        return np.add.reduceat(rows[order % n], first)
+
+    assert least(lambda: (lm._logits(weights, slots), lm._sums_by_slot(rows, slots))) < 0.75 * least(plain)
+    hashed = np.unique(rng.integers(0, 2**63, 100_000).astype(np.uint64) * np.uint64(2))
+    asked, vocabulary = hashed[rng.integers(0, len(hashed), 200_000)], lm.Vocabulary(hashed, hashed, hashed, 0, 0, np.zeros(1))
+    vocabulary.look(asked[:1])
+    assert least(lambda: vocabulary.look(asked)) < 0.75 * least(lambda: np.searchsorted(hashed, asked))
